@@ -2,12 +2,31 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import packing, token_records
+from . import language_id, packing, token_records, toxicity
 from .common import scratch, table
 
 
+def fold(n: int, k: int) -> Column:
+    """Whether a document is held out: crc32 of its id as text, mod n, is k. A null id is not."""
+    return F.coalesce(F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(n)) == k, F.lit(False))
+
+
+def op1_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    net = toxicity.fit(docs, table(spark, sf_dir, "labels"), ~fold(3, 1))
+    scored = toxicity.score(docs, net)
+    return scored.select("doc_id", fold(3, 1).alias("held_out"), "score", (F.col("score") >= toxicity.THRESHOLD).cast("int").alias("predicted"))
+
+
+def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
+    found = language_id.predict(docs, language_id.fit(docs, ~fold(4, 2)))
+    return found.select("doc_id", fold(4, 2).alias("held_out"), "lang_pred", "score")
+
+
 def op3_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"))
 
@@ -16,5 +35,5 @@ def op6_token_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_records.tokenized(spark, table(spark, sf_dir, "documents"), scratch(spark))
 
 
-QUERIES = {f.__name__: f for f in (op3_packing, op6_token_records)}
+QUERIES = {f.__name__: f for f in (op1_toxicity, op2_language_id, op3_packing, op6_token_records)}
 ORACLE_SQL: dict[str, str] = {}
