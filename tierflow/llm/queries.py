@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import exact_topk, language_id, packing, token_records, toxicity
+from . import exact_topk, host_reputation, html_text, language_id, packing, secret_scan, token_records, toxicity
 from .common import scratch, table
 
 
@@ -36,13 +36,26 @@ def op4_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_topk.top_k(vectors, F.col("vec_id") % 50 == 0)
 
 
+def op5_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_text.extract(table(spark, sf_dir, "pages"))
+
+
 def op6_token_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_records.tokenized(spark, table(spark, sf_dir, "documents"), scratch(spark))
 
 
-QUERIES = {f.__name__: f for f in (op1_toxicity, op2_language_id, op3_packing, op4_exact_topk, op6_token_records)}
+def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secret_scan.scan(table(spark, sf_dir, "documents"))
+
+
+def op9_host_reputation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return host_reputation.filter_urls(table(spark, sf_dir, "pages"))
+
+
+QUERIES = {f.__name__: f for f in (op1_toxicity, op2_language_id, op3_packing, op4_exact_topk, op5_html_text, op6_token_records, op7_secret_scan, op9_host_reputation)}
 
 ORACLE_SQL: dict[str, str] = {
+    "op9_host_reputation": host_reputation.ORACLE,
     "op4_exact_topk": """
 WITH sound AS (
   SELECT vec_id, list_transform(embedding, lambda x: floor(256 * CAST(x AS DOUBLE))) AS v
