@@ -180,3 +180,18 @@ def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     out = one.join(classed, "digest", "left").select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"))
     sizes = out.groupBy("class_id").agg(F.count("*").alias("class_size"))
     return out.join(sizes, "class_id").select("doc_id", "class_id", "class_size")
+
+
+def one_per_class(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
+    """The rows of ``docs``, with all their columns, of one document per class: that of the least doc_id.
+
+    Rows without a doc_id stay. Of rows that repeat both id and text one stays.
+    """
+    spark = docs.sparkSession
+    names = docs.columns
+    kept = near_duplicates(docs, threshold).filter("doc_id = class_id").select("doc_id")
+    again = written(docs.filter("doc_id IS NOT NULL").groupBy("doc_id").count().filter("count > 1").select("doc_id"), f"{scratch(spark)}/again")
+    found = docs.join(kept, "doc_id", "left_semi").select(*names)
+    single = found.join(again, "doc_id", "left_anti").select(*names)
+    repeated = found.join(again, "doc_id", "left_semi").select(*names).dropDuplicates(["doc_id", "text"])
+    return single.union(repeated).union(docs.filter("doc_id IS NULL").select(*names))

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import exact_topk, host_reputation, html_text, language_id, packing, secret_scan, token_records, toxicity
+from . import decontaminate, exact_topk, host_reputation, html_text, language_id, near_dup, packing, secret_scan, token_records, toxicity
 from .common import scratch, table
 
 
@@ -48,11 +48,19 @@ def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_scan.scan(table(spark, sf_dir, "documents"))
 
 
+def op8_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.matches(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op9_host_reputation(spark: SparkSession, sf_dir: str) -> DataFrame:
     return host_reputation.filter_urls(table(spark, sf_dir, "pages"))
 
 
-QUERIES = {f.__name__: f for f in (op1_toxicity, op2_language_id, op3_packing, op4_exact_topk, op5_html_text, op6_token_records, op7_secret_scan, op9_host_reputation)}
+def op10_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dup.near_duplicates(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op1_toxicity, op2_language_id, op3_packing, op4_exact_topk, op5_html_text, op6_token_records, op7_secret_scan, op8_decontamination, op9_host_reputation, op10_near_duplicates)}
 
 ORACLE_SQL: dict[str, str] = {
     "op9_host_reputation": host_reputation.ORACLE,
