@@ -55,7 +55,7 @@ def signature(shingles: np.ndarray, m: int = COMPONENTS) -> np.ndarray:
     while len(seeds):
         turn = (np.arange(count, count + expected, dtype=np.uint64) + np.uint64(1)) * _T
         points = mixed(seeds[:, None] + turn)
-        arrive = time[:, None] + np.cumsum(-np.log1p(-(points >> np.uint64(11)) * 2.0**-53), axis=1) / rate[:, None]
+        arrive = time[:, None] + np.cumsum(-np.log1p((points >> np.uint64(11)) * -(2.0**-53)), axis=1) / rate[:, None]
         more = mixed(points + _K)
         step = low[:, None] + rate[:, None] * ((more >> np.uint64(32)) * 2.0**-32)
         counted = (step < weight[:, None]) & (arrive < best.max())
