@@ -72,7 +72,7 @@ def routed(book: Book, hops: np.ndarray, q: int, k: int = 160, bands: int = 1, p
     """Fills (step, epoch, route, amount, key, k, admitted, priced, first of its epoch) from a hot set over weight-ordered bands.
 
     One band is the two-set method. ``priced`` counts the candidates read for the epoch's hot set. ``capped=False``
-    leaves the bound at the last admitted route, which is wrong with more than one band and kept for tests.
+    stops reading at k live routes wherever they lie now, which is wrong with more than one band and kept for tests.
     """
     end, n = len(book.front) - 1, len(hops)
     if not n or q <= 0:
@@ -105,7 +105,7 @@ def routed(book: Book, hops: np.ndarray, q: int, k: int = 160, bands: int = 1, p
                 cold[b] = []
                 at = np.array(read, dtype=np.int64)
                 known = book.keys(hops[at])
-                below = (known < edge[0]) | ((known == edge[0]) & (at <= edge[1]))
+                below = (known < edge[0]) | ((known == edge[0]) & (at <= edge[1])) | (not capped)
                 if int((below & (known < DEAD)).sum()) >= k:
                     break
         live = sorted((x, r) for x, r in zip(known.tolist(), read) if x < DEAD)
