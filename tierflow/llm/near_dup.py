@@ -21,7 +21,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import removed, scratch, written
@@ -30,6 +30,7 @@ from .shingles import mixed, overlap, shingle_hashes, word_hashes
 THRESHOLD = 0.8
 ROWS, BANDS = 5, 32  # a pair at 0.8 is missed with probability 3e-6
 COMPONENTS = ROWS * BANDS
+HELD = 8_000_000  # characters of texts whose shingles a verifying task keeps; then it starts anew
 ORDERS = 4  # orders in which buckets choose their leaders
 _K, _T = np.uint64(0xD1B54A32D192ED03), np.uint64(0x8CB92BA72F3D8DD7)
 
@@ -83,7 +84,7 @@ def band_keys(who: np.ndarray, rows: int = ROWS) -> np.ndarray:
 
 
 def sketches(docs: DataFrame) -> DataFrame:
-    """doc_id, digest of the words (null without a word), band keys."""
+    """doc_id, digest of the words (null without a word), band keys, number of shingles."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -91,26 +92,37 @@ def sketches(docs: DataFrame) -> DataFrame:
             for text in batch.column("text").to_pylist():
                 words = word_hashes(text)
                 if len(words):
-                    rows.append((xxhash.xxh128_digest(words.tobytes()), band_keys(signature(shingle_hashes(words))).tolist()))
+                    shingles = shingle_hashes(words)
+                    rows.append((xxhash.xxh128_digest(words.tobytes()), band_keys(signature(shingles)).tolist(), len(shingles)))
                 else:
-                    rows.append((None, None))
-            cols = list(zip(*rows)) or [(), ()]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(cols[0], pa.binary()), pa.array(cols[1], pa.list_(pa.int64()))], names=["doc_id", "digest", "bands"])
+                    rows.append((None, None, 0))
+            cols = list(zip(*rows)) or [(), (), ()]
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(cols[0], pa.binary()), pa.array(cols[1], pa.list_(pa.int64())), pa.array(cols[2], pa.int64())], names=["doc_id", "digest", "bands", "size"])
 
-    return docs.mapInArrow(run, "doc_id long, digest binary, bands array<long>")
+    return docs.mapInArrow(run, "doc_id long, digest binary, bands array<long>, size long")
 
 
 def _verified(pairs: DataFrame, docs: DataFrame, threshold: float) -> DataFrame:
     """``pairs`` (a, b) with their exact similarity, where it reaches the threshold."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        kept: dict[int, np.ndarray] = {}
+        kept: dict[tuple[int, str], np.ndarray] = {}
+        room = HELD
+
+        def hashed(key: int, text: str) -> np.ndarray:
+            nonlocal room
+            if (key, text) not in kept:
+                if room < 0:
+                    kept.clear()
+                    room = HELD
+                kept[key, text] = shingle_hashes(word_hashes(text))
+                room -= len(text)
+            return kept[key, text]
+
         for batch in batches:
             out = []
             for a, b, ta, tb in zip(*(batch.column(c).to_pylist() for c in ("a", "b", "text_a", "text_b"))):
-                if a not in kept:  # rows come by a
-                    kept = {a: shingle_hashes(word_hashes(ta))}
-                s = overlap(kept[a], shingle_hashes(word_hashes(tb)))
+                s = overlap(hashed(a, ta), hashed(b, tb))
                 if s >= threshold:
                     out.append((a, b, s))
             if out:
@@ -121,6 +133,11 @@ def _verified(pairs: DataFrame, docs: DataFrame, threshold: float) -> DataFrame:
     return wide.select("a", "b", "text_a", "text_b").mapInArrow(run, "a long, b long, similarity double")
 
 
+def _can(a: str, b: str, threshold: float) -> Column:
+    """Whether multisets of so many shingles can reach the threshold: their similarity is at most the ratio of the sizes."""
+    return F.least(a, b) >= F.greatest(a, b) * F.lit(threshold - 1e-9)
+
+
 def components(edges: DataFrame, base: str) -> DataFrame:
     """(node, root): the least node of every connected component, for the nodes of ``edges`` (a, b).
 
@@ -157,21 +174,21 @@ def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("doc_id IS NOT NULL")
     known = written(sketches(docs), f"{base}/sketches")
     # one node per text: the least id
-    nodes = written(known.filter("digest IS NOT NULL").groupBy("digest").agg(F.min("doc_id").alias("doc"), F.first("bands").alias("bands")), f"{base}/nodes")
-    filed = nodes.select("doc", F.posexplode("bands").alias("band", "key"))
+    nodes = written(known.filter("digest IS NOT NULL").groupBy("digest").agg(F.min("doc_id").alias("doc"), F.first("bands").alias("bands"), F.first("size").alias("size")), f"{base}/nodes")
+    filed = nodes.select("doc", "size", F.posexplode("bands").alias("band", "key"))
     order = F.xxhash64(F.col("doc"), F.pmod("band", F.lit(ORDERS)))
-    lead = filed.groupBy("band", "key").agg(F.min(F.struct(order.alias("h"), "doc")).alias("lead"), F.count("*").alias("n")).filter("n > 1")
-    members = written(filed.join(lead.select("band", "key", F.col("lead.doc").alias("lead")), ["band", "key"]), f"{base}/members")
+    lead = filed.groupBy("band", "key").agg(F.min(F.struct(order.alias("h"), "doc", "size")).alias("lead"), F.count("*").alias("n")).filter("n > 1")
+    members = written(filed.join(lead.select("band", "key", F.col("lead.doc").alias("lead"), F.col("lead.size").alias("lead_size")), ["band", "key"]), f"{base}/members")
     pair = (F.least("doc", "lead").alias("a"), F.greatest("doc", "lead").alias("b"))
-    tried = written(members.filter("doc <> lead").select(*pair).distinct(), f"{base}/tried")
+    tried = written(members.filter("doc <> lead").filter(_can("size", "lead_size", threshold)).select(*pair).distinct(), f"{base}/tried")
     links = written(_verified(tried, docs, threshold), f"{base}/links")
     roots = written(components(links, f"{base}/star"), f"{base}/roots")
     # buckets that still hold several components
-    placed = members.select("band", "key", "doc").join(roots.withColumnRenamed("node", "doc"), "doc", "left").withColumn("root", F.coalesce("root", "doc"))
+    placed = members.select("band", "key", "doc", "size").join(roots.withColumnRenamed("node", "doc"), "doc", "left").withColumn("root", F.coalesce("root", "doc"))
     torn = placed.groupBy("band", "key").agg(F.min("root").alias("x"), F.max("root").alias("y")).filter("x <> y").select("band", "key")
     rest = placed.join(torn, ["band", "key"])
-    left, right = rest.select("band", "key", F.col("doc").alias("a"), F.col("root").alias("ra")), rest.select("band", "key", F.col("doc").alias("b"), F.col("root").alias("rb"))
-    across = left.join(right, ["band", "key"]).filter("a < b AND ra <> rb").select("a", "b").distinct().join(tried, ["a", "b"], "left_anti")
+    left, right = rest.select("band", "key", F.col("doc").alias("a"), F.col("root").alias("ra"), F.col("size").alias("na")), rest.select("band", "key", F.col("doc").alias("b"), F.col("root").alias("rb"), F.col("size").alias("nb"))
+    across = left.join(right, ["band", "key"]).filter(F.expr("a < b AND ra <> rb") & _can("na", "nb", threshold)).select("a", "b").distinct().join(tried, ["a", "b"], "left_anti")
     more = written(_verified(written(across, f"{base}/across"), docs, threshold), f"{base}/more")
     if not more.isEmpty():
         roots = written(components(links.union(more), f"{base}/star2"), f"{base}/roots2")
