@@ -9,9 +9,14 @@ similarity. Bands of components are buckets. Documents of the same words are one
 
 Links are found without listing the pairs of a bucket. First every member is
 compared with the leaders of its buckets (a few orders, so a document meets
-several), and what is linked becomes components. Only where a bucket still holds
-several components are members of different ones compared, all of them. Pairs
-are verified exactly on their multisets; every component is a class.
+several), and what is linked becomes components. Where a bucket still holds
+several components, its members are compared with its hubs, the members of most
+links. What is still apart are strays outside a bucket's main component; only
+these are compared with the members of other components, and a pair leaves the
+join only if sizes and parity bits allow a link. Parity bits tell which bins hold
+an odd number of shingles, so bits that differ never outnumber shingles that
+differ: the filter drops no link. Pairs are verified exactly on their multisets;
+every component is a class.
 """
 
 from __future__ import annotations
@@ -32,6 +37,8 @@ ROWS, BANDS = 5, 32  # a pair at 0.8 is missed with probability 3e-6
 COMPONENTS = ROWS * BANDS
 HELD = 8_000_000  # characters of texts whose shingles a verifying task keeps; then it starts anew
 ORDERS = 4  # orders in which buckets choose their leaders
+HUBS = 8  # hubs a bucket names
+PARITY_WORDS = 16  # 64-bit words of parity bits
 _K, _T = np.uint64(0xD1B54A32D192ED03), np.uint64(0x8CB92BA72F3D8DD7)
 
 
@@ -83,8 +90,14 @@ def band_keys(who: np.ndarray, rows: int = ROWS) -> np.ndarray:
     return key.view(np.int64)
 
 
+def parity_bits(shingles: np.ndarray, words: int = PARITY_WORDS) -> np.ndarray:
+    """Bit i: whether an odd number of shingles fell to bin i."""
+    odd = np.bincount((shingles >> np.uint64(20)).astype(np.int64) % (64 * words), minlength=64 * words) & 1
+    return np.packbits(odd.astype(bool)).view(np.int64)
+
+
 def sketches(docs: DataFrame) -> DataFrame:
-    """doc_id, digest of the words (null without a word), band keys, number of shingles."""
+    """doc_id, digest of the words (null without a word), band keys, number of shingles, parity bits."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -93,13 +106,13 @@ def sketches(docs: DataFrame) -> DataFrame:
                 words = word_hashes(text)
                 if len(words):
                     shingles = shingle_hashes(words)
-                    rows.append((xxhash.xxh128_digest(words.tobytes()), band_keys(signature(shingles)).tolist(), len(shingles)))
+                    rows.append((xxhash.xxh128_digest(words.tobytes()), band_keys(signature(shingles)).tolist(), len(shingles), parity_bits(shingles).tolist()))
                 else:
-                    rows.append((None, None, 0))
-            cols = list(zip(*rows)) or [(), (), ()]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(cols[0], pa.binary()), pa.array(cols[1], pa.list_(pa.int64())), pa.array(cols[2], pa.int64())], names=["doc_id", "digest", "bands", "size"])
+                    rows.append((None, None, 0, None))
+            cols = list(zip(*rows)) or [(), (), (), ()]
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(cols[0], pa.binary()), pa.array(cols[1], pa.list_(pa.int64())), pa.array(cols[2], pa.int64()), pa.array(cols[3], pa.list_(pa.int64()))], names=["doc_id", "digest", "bands", "size", "bits"])
 
-    return docs.mapInArrow(run, "doc_id long, digest binary, bands array<long>, size long")
+    return docs.mapInArrow(run, "doc_id long, digest binary, bands array<long>, size long, bits array<long>")
 
 
 def _verified(pairs: DataFrame, docs: DataFrame, threshold: float) -> DataFrame:
@@ -138,6 +151,20 @@ def _can(a: str, b: str, threshold: float) -> Column:
     return F.least(a, b) >= F.greatest(a, b) * F.lit(threshold - 1e-9)
 
 
+def _bits_can(threshold: float) -> Column:
+    """Whether sizes ``na``, ``nb`` and parity bits ``ba``, ``bb`` can reach the threshold: bits that differ are at most shingles that differ."""
+    apart = sum((F.bit_count(F.col("ba")[i].bitwiseXOR(F.col("bb")[i])) for i in range(PARITY_WORDS)), F.lit(0))
+    return apart <= (F.col("na") + F.col("nb")) * F.lit((1 - threshold) / (1 + threshold) + 1e-9)
+
+
+def _torn(members: DataFrame, roots: DataFrame, path: str) -> DataFrame:
+    """Members, with ``root`` and the bucket's ``main`` root, of the buckets that hold several components."""
+    placed = members.select("band", "key", "doc", "size").join(roots.withColumnRenamed("node", "doc"), "doc", "left").withColumn("root", F.coalesce("root", "doc"))
+    held = placed.groupBy("band", "key", "root").agg(F.count("*").alias("n"))
+    main = held.groupBy("band", "key").agg(F.max(F.struct("n", "root")).alias("top"), F.count("*").alias("parts")).filter("parts > 1").select("band", "key", F.col("top.root").alias("main"))
+    return written(placed.join(main, ["band", "key"]), path)
+
+
 def components(edges: DataFrame, base: str) -> DataFrame:
     """(node, root): the least node of every connected component, for the nodes of ``edges`` (a, b).
 
@@ -174,7 +201,7 @@ def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("doc_id IS NOT NULL")
     known = written(sketches(docs), f"{base}/sketches")
     # one node per text: the least id
-    nodes = written(known.filter("digest IS NOT NULL").groupBy("digest").agg(F.min("doc_id").alias("doc"), F.first("bands").alias("bands"), F.first("size").alias("size")), f"{base}/nodes")
+    nodes = written(known.filter("digest IS NOT NULL").groupBy("digest").agg(F.min("doc_id").alias("doc"), F.first("bands").alias("bands"), F.first("size").alias("size"), F.first("bits").alias("bits")), f"{base}/nodes")
     filed = nodes.select("doc", "size", F.posexplode("bands").alias("band", "key"))
     order = F.xxhash64(F.col("doc"), F.pmod("band", F.lit(ORDERS)))
     lead = filed.groupBy("band", "key").agg(F.min(F.struct(order.alias("h"), "doc", "size")).alias("lead"), F.count("*").alias("n")).filter("n > 1")
@@ -183,12 +210,22 @@ def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     tried = written(members.filter("doc <> lead").filter(_can("size", "lead_size", threshold)).select(*pair).distinct(), f"{base}/tried")
     links = written(_verified(tried, docs, threshold), f"{base}/links")
     roots = written(components(links, f"{base}/star"), f"{base}/roots")
-    # buckets that still hold several components
-    placed = members.select("band", "key", "doc", "size").join(roots.withColumnRenamed("node", "doc"), "doc", "left").withColumn("root", F.coalesce("root", "doc"))
-    torn = placed.groupBy("band", "key").agg(F.min("root").alias("x"), F.max("root").alias("y")).filter("x <> y").select("band", "key")
-    rest = placed.join(torn, ["band", "key"])
-    left, right = rest.select("band", "key", F.col("doc").alias("a"), F.col("root").alias("ra"), F.col("size").alias("na")), rest.select("band", "key", F.col("doc").alias("b"), F.col("root").alias("rb"), F.col("size").alias("nb"))
-    across = left.join(right, ["band", "key"]).filter(F.expr("a < b AND ra <> rb") & _can("na", "nb", threshold)).select("a", "b").distinct().join(tried, ["a", "b"], "left_anti")
+    # buckets that still hold several components: their members against the hubs
+    degree = links.select("a").union(links.select("b")).groupBy(F.col("a").alias("doc")).agg(F.count("*").alias("degree"))
+    torn = _torn(members, roots, f"{base}/torn").join(degree, "doc", "left")
+    hub = F.max(F.struct(F.coalesce("degree", F.lit(0)).alias("degree"), F.col("doc").alias("hub"), F.col("root").alias("hub_root"), F.col("size").alias("hub_size")))
+    hubs = torn.groupBy("band", "key", F.pmod(F.xxhash64("doc"), F.lit(HUBS)).alias("slice")).agg(hub.alias("h")).select("band", "key", "h.hub", "h.hub_root", "h.hub_size")
+    met = torn.join(hubs, ["band", "key"]).filter(F.expr("root <> hub_root") & _can("size", "hub_size", threshold))
+    seen = written(met.select(F.least("doc", "hub").alias("a"), F.greatest("doc", "hub").alias("b")).distinct().join(tried, ["a", "b"], "left_anti"), f"{base}/met")
+    links = links.union(written(_verified(seen, docs, threshold), f"{base}/hub-links"))
+    roots = written(components(links, f"{base}/star-hubs"), f"{base}/hub-roots")
+    # what is still apart: strays against the members of other components
+    bits = nodes.select("doc", "bits")
+    rest = written(_torn(members, roots, f"{base}/apart").join(bits, "doc"), f"{base}/rest")
+    left = rest.filter("root <> main").select("band", "key", F.col("doc").alias("a"), F.col("root").alias("ra"), F.col("size").alias("na"), F.col("bits").alias("ba"))
+    right = rest.select("band", "key", "main", F.col("doc").alias("b"), F.col("root").alias("rb"), F.col("size").alias("nb"), F.col("bits").alias("bb"))
+    across = left.join(right, ["band", "key"]).filter(F.expr("ra <> rb AND (rb = main OR a < b)") & _can("na", "nb", threshold) & _bits_can(threshold))
+    across = across.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct().join(tried.union(seen), ["a", "b"], "left_anti")
     more = written(_verified(written(across, f"{base}/across"), docs, threshold), f"{base}/more")
     if not more.isEmpty():
         roots = written(components(links.union(more), f"{base}/star2"), f"{base}/roots2")
