@@ -13,7 +13,8 @@ several), and what is linked becomes components. Where a bucket still holds
 several components, its members are compared with its hubs, the members of most
 links. What is still apart are strays outside a bucket's main component; only
 these are compared with the members of other components, and a pair leaves the
-join only if sizes and parity bits allow a link. Parity bits tell which bins hold
+join once, in the first bucket that it shares, and only if sizes and parity bits
+allow a link. Parity bits tell which bins hold
 an odd number of shingles, so bits that differ never outnumber shingles that
 differ: the filter drops no link. Pairs are verified exactly on their multisets;
 every component is a class.
@@ -220,11 +221,10 @@ def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     links = links.union(written(_verified(seen, docs, threshold), f"{base}/hub-links"))
     roots = written(components(links, f"{base}/star-hubs"), f"{base}/hub-roots")
     # what is still apart: strays against the members of other components
-    bits = nodes.select("doc", "bits")
-    rest = written(_torn(members, roots, f"{base}/apart").join(bits, "doc"), f"{base}/rest")
-    left = rest.filter("root <> main").select("band", "key", F.col("doc").alias("a"), F.col("root").alias("ra"), F.col("size").alias("na"), F.col("bits").alias("ba"))
-    right = rest.select("band", "key", "main", F.col("doc").alias("b"), F.col("root").alias("rb"), F.col("size").alias("nb"), F.col("bits").alias("bb"))
-    across = left.join(right, ["band", "key"]).filter(F.expr("ra <> rb AND (rb = main OR a < b)") & _can("na", "nb", threshold) & _bits_can(threshold))
+    rest = written(_torn(members, roots, f"{base}/apart").join(nodes.select("doc", "bits", "bands"), "doc").withColumn("earlier", F.expr("slice(bands, 1, band)")).drop("bands"), f"{base}/rest")
+    left = rest.filter("root <> main").select("band", "key", F.col("doc").alias("a"), F.col("root").alias("ra"), F.col("size").alias("na"), F.col("bits").alias("ba"), F.col("earlier").alias("ea"))
+    right = rest.select("band", "key", "main", F.col("doc").alias("b"), F.col("root").alias("rb"), F.col("size").alias("nb"), F.col("bits").alias("bb"), F.col("earlier").alias("eb"))
+    across = left.join(right, ["band", "key"]).filter(F.expr("ra <> rb AND (rb = main OR a < b)") & _can("na", "nb", threshold) & _bits_can(threshold) & ~F.arrays_overlap("ea", "eb"))
     across = across.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct().join(tried.union(seen), ["a", "b"], "left_anti")
     more = written(_verified(written(across, f"{base}/across"), docs, threshold), f"{base}/more")
     if not more.isEmpty():
