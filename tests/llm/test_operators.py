@@ -60,6 +60,33 @@ def test_near_duplicates_are_the_brute_force_classes(spark):
     assert {r.doc_id: r.class_id for r in got.collect()} == brute_classes(docs)
 
 
+def strays(n=150, words=150):
+    """Copies of one text, each with up to eight changed words: many pairs of a bucket lie just below the threshold."""
+    base, draw = prose(77, words).split(), np.random.default_rng(5)
+    docs = []
+    for i in range(n):
+        text = list(base)
+        for j in draw.choice(words, draw.integers(0, 9), replace=False):
+            text[j] = f"x{i}_{j}"
+        docs.append((i, " ".join(text)))
+    return docs
+
+
+def test_a_large_group_of_copies_and_strays_is_whole(spark):
+    docs = strays()
+    got = near_dup.near_duplicates(spark.createDataFrame(docs, "doc_id long, text string"))
+    assert {r.doc_id: r.class_id for r in got.collect()} == brute_classes(docs)
+
+
+def test_parity_bits_that_differ_never_outnumber_shingles_that_differ():
+    some = [shingles.shingle_hashes(shingles.word_hashes(t)) for _, t in strays(30)]
+    for a in some:
+        for b in some:
+            apart = sum(int(x).bit_count() for x in (near_dup.parity_bits(a) ^ near_dup.parity_bits(b)).view(np.uint64))
+            s = shingles.overlap(a, b)
+            assert apart <= round((len(a) + len(b)) * (1 - s) / (1 + s))
+
+
 def test_near_duplicates_of_nothing_and_of_repeats(spark):
     assert near_dup.near_duplicates(spark.createDataFrame([], "doc_id long, text string")).count() == 0
     rows = [(1, "a b c d e f"), (1, "a b c d e f"), (None, "a b c d e f"), (2, "a b c d e f")]
