@@ -5,7 +5,7 @@ import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from tierflow.llm import decontaminate, near_dup, secret_scan, shingles
+from tierflow.llm import decontaminate, html_text, near_dup, secret_scan, shingles
 
 WORDS = [f"w{i}" for i in range(400)]
 
@@ -138,3 +138,20 @@ def test_nested_secrets():
     inner = base64.b64encode(json.dumps({"password": "hunter2hunter2"}).encode()).decode()
     base, every = secret_scan.all_spans(f"x {base64.b64encode(inner.encode()).decode()} y")
     assert not base and every
+
+
+def blocks(page):
+    return html_text.main_text(page).split("\n\n")
+
+
+def test_an_article_is_kept_around_its_boxes():
+    long = [f"<p>{prose(i, 80)}</p>" for i in range(3)]
+    boxes = "<aside><p>Ad</p></aside><form><p>Send</p></form><div class='ad'><p>Buy</p></div>"
+    page = f"<nav><p>Menu</p></nav><article><h1><a href='/'>Title</a></h1>{boxes}<p>A lead.</p>{boxes}{''.join(long)}{boxes}<p>An end.</p>{boxes}<p><a href='/x'>Linked end</a></p></article><p>Outside</p>"
+    assert blocks(page) == ["Title", "A lead.", *(prose(i, 80) for i in range(3)), "An end.", "Linked end"]
+
+
+def test_boxes_do_not_split_a_page_without_an_article():
+    box = "<aside><p>Ad</p></aside><aside><p>Ad</p></aside>"
+    page = f"<h1><a href='/'>Title</a></h1>{box}<p>A lead.</p>{box}<p>{prose(1, 80)}</p>{box}<p>An end.</p>"
+    assert blocks(page) == ["Title", "A lead.", prose(1, 80), "An end."]

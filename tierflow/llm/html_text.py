@@ -2,11 +2,12 @@
 
 Markup is stripped into lines, one per block element. A line weighs the
 characters of its text outside links; lines of page furniture (navigation,
-adverts, forms and the like, known by element or role) weigh nothing. Where a
-page marks an article or main element, lines outside it are furniture too.
-Weights are summed over a sliding window of lines: text starts where the sums
+adverts, forms and the like, known by element or role) are left out. Where a
+page marks an article or main element with text, all other lines in it are main text.
+Elsewhere weights are summed over a sliding window of lines: text starts where the sums
 surge from nothing and ends where they dive back to nothing. Every stretch between a surge and
-its dive that carries a fair share of the heaviest one's weight is main text.
+its dive that carries a fair share of the heaviest one's weight is main text. A
+first heading weighs its text in links too.
 """
 
 from __future__ import annotations
@@ -60,7 +61,7 @@ def lines_of(page: str) -> list[tuple[str, int, bool, bool]]:
     out: list[tuple[str, int, bool, bool]] = []
     stack: list[tuple[str, bool, bool]] = []  # element, furniture, article
     loose: str | None = None  # an element that the next block ends, when it is furniture itself
-    links, parts, weight, at = 0, [], 0, 0
+    links, titled, parts, weight, at = 0, False, [], 0, 0
 
     def end_line() -> None:
         nonlocal parts, weight
@@ -75,7 +76,7 @@ def lines_of(page: str) -> list[tuple[str, int, bool, bool]]:
         if raw:
             text = html.unescape(raw)
             parts.append(text)
-            if not links:
+            if not links or titled:
                 weight += len("".join(text.split()))
 
     for m in _TAG.finditer(page):
@@ -88,7 +89,7 @@ def lines_of(page: str) -> list[tuple[str, int, bool, bool]]:
             links = 0 if m[1] else 1
         elif tag in _BREAKS:
             end_line()
-            loose = None
+            loose, titled = None, tag == "h1" and not m[1]
             if m[1]:
                 if tag in _NESTED:
                     for i in range(len(stack) - 1, -1, -1):
@@ -113,8 +114,10 @@ def main_text(page: str | None, window: int = BLOCK_LINES, share: float = SHARE)
     if not page:
         return ""
     lines = lines_of(page)
-    if any(inside and weight for _, weight, _, inside in lines):
-        lines = [x if x[3] else (x[0], 0, True, False) for x in lines]
+    marked = any(inside and weight for _, weight, _, inside in lines)
+    lines = [x for x in lines if x[0] and not x[2] and (x[3] or not marked)]
+    if marked:
+        return "\n\n".join(x[0] for x in lines)
     n = len(lines)
     weights = [w for _, w, _, _ in lines]
     sums = [sum(weights[max(0, i - window + 1) : i + 1]) for i in range(n)]  # of the window that ends here
@@ -129,7 +132,7 @@ def main_text(page: str | None, window: int = BLOCK_LINES, share: float = SHARE)
     if not stretches:
         return ""
     least = share * max(s for s, _, _ in stretches)
-    return "\n\n".join(lines[j][0] for s, a, b in stretches if s >= least for j in range(a, b + 1) if not lines[j][2] and lines[j][0])
+    return "\n\n".join(lines[j][0] for s, a, b in stretches if s >= least for j in range(a, b + 1))
 
 
 def extract(pages: DataFrame) -> DataFrame:
