@@ -155,3 +155,30 @@ def test_boxes_do_not_split_a_page_without_an_article():
     box = "<aside><p>Ad</p></aside><aside><p>Ad</p></aside>"
     page = f"<h1><a href='/'>Title</a></h1>{box}<p>A lead.</p>{box}<p>{prose(1, 80)}</p>{box}<p>An end.</p>"
     assert blocks(page) == ["Title", "A lead.", prose(1, 80), "An end."]
+
+
+@pytest.mark.parametrize("wrapper", ["div class='content has-sidebar'", "div class='site header-fixed'", "div class='sidebar'", "form id='aspnetForm'", "div class='modal'"])
+@pytest.mark.parametrize("inner", ["article", "div"])
+def test_a_wrapper_of_the_page_is_no_furniture(wrapper, inner):
+    page = f"<nav>Menu</nav><{wrapper}><{inner}><h1>Title</h1><p>{prose(1, 60)}</p></{inner}></{wrapper.split()[0]}><div class='site-footer'>Foot</div>"
+    assert blocks(page) == ["Title", prose(1, 60)]
+
+
+def test_headings_of_an_article_are_no_furniture():
+    page = f"<article><div class='article-header'><h1>Title</h1></div><h2 id='related-work'>Related work</h2><p>{prose(1, 60)}</p><h2 id='search'>Search</h2><p>{prose(2, 60)}</p><div class='share-links'>Share</div></article>"
+    assert blocks(page) == ["Title", "Related work", prose(1, 60), "Search", prose(2, 60)]
+
+
+def test_comments_are_no_article():
+    comments = f"<article class='comment'><p>{prose(2, 90)}</p></article><section id='comments'><article><p>{prose(3, 90)}</p></article></section>"
+    assert blocks(f"<div><h1>Title</h1><p>{prose(1, 60)}</p></div>{comments}") == ["Title", prose(1, 60)]
+    assert blocks(f"<main><h1>Title</h1><p>{prose(1, 60)}</p>{comments}</main>") == ["Title", prose(1, 60)]
+
+
+@pytest.mark.parametrize("body", ["<body>", ""])
+def test_an_unclosed_head_ends_where_the_body_begins(body):
+    assert blocks(f"<head><title>No</title><script>'<div>'</script>{body}<p>{prose(1, 60)}</p>") == [prose(1, 60)]
+
+
+def test_hidden_text_stays_hidden():
+    assert blocks(f"<div hidden><main><h1>No</h1><p>{prose(1, 60)}</p></main></div><p>{prose(2, 60)}</p><div class='cookie-banner'><p>{prose(3, 20)}</p></div>") == [prose(2, 60)]

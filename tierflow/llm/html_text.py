@@ -23,9 +23,10 @@ from pyspark.sql import functions as F
 BLOCK_LINES = 3  # lines a window sums
 SHARE = 0.25  # of the heaviest stretch's weight
 
-_DROPPED = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<(script|style|head|noscript|template|svg|math|iframe|object|select|textarea|canvas|audio|video)\b(?:[^>\"']|\"[^\"]*\"|'[^']*')*?(?:/>|>.*?(?:</\1\s*>|\Z))", re.S | re.I)
+_DROPPED = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<(script|style|noscript|template|svg|math|iframe|object|select|textarea|canvas|audio|video)\b(?:[^>\"']|\"[^\"]*\"|'[^']*')*?(?:/>|>.*?(?:</\1\s*>|\Z))", re.S | re.I)
+_HEAD = re.compile(r"<head\b(?:[^>\"']|\"[^\"]*\"|'[^']*')*>.*?(?:</head\s*>|(?=<(?:body|address|article|aside|blockquote|center|details|dialog|div|dl|fieldset|figure|footer|form|h[1-6]|header|hr|main|menu|nav|ol|p|pre|section|table|ul)\b))", re.S | re.I)
 _TAG = re.compile(r"<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?][^>]*>", re.S)
-_ROLE = re.compile(r"(?:class|id|role|aria-label)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>\"']+))", re.I)
+_ROLE = re.compile(r"(?<![\w-])(class|id|role|aria-label)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>\"']+))", re.I)
 _HIDDEN = re.compile(r"(?:^|\s)hidden(?:[\s=/]|$)|aria-hidden\s*=\s*[\"']?true|display\s*:\s*none|visibility\s*:\s*hidden", re.I)
 
 # Elements that break lines, elements and role words of page furniture
@@ -37,38 +38,73 @@ _ROLES = frozenset(
     "header masthead topbar cookie cookies consent gdpr notice notification alert popup modal overlay newsletter subscribe subscription signup login search share sharing social related recommended "
     "comment comments commentlist disqus respond reply replies widget pagination pager toolbar copyright disclaimer complementary contentinfo skip".split()
 )
+# Words that may stand beside a role word in a name, as in site-footer or ad-container
+_BESIDE = frozenset("area bar block bottom box col column container content footer form global group holder inner item items js left link links list main menu outer page panel post posts primary right secondary section site slot story stories the top unit wrap wrapper".split())
+# The same beside a header, which otherwise is that of a post or section
+_HEADERS = frozenset(("header", "masthead"))
+_ABOVE = frozenset("bar container global inner js main outer primary site the top wrap wrapper".split())
+# Roles whose articles are not the page's own
+_FOREIGN = frozenset("comment comments commentlist disqus respond reply replies related recommended".split())
 _KEPT_HEADS = frozenset(("article", "main"))
-_WORDS = re.compile(r"[a-z]+")
+_HEADINGS = frozenset("h1 h2 h3 h4 h5 h6 hgroup".split())
+_PARTS = re.compile(r"[^\W\d_]+")
+FIRM, FOREIGN, LOOSE = 3, 2, 1  # furniture whatever it holds; unless main is in it; unless it turns out to hold the page
 
 
-def _furniture(tag: str, attrs: str, inside: bool) -> bool:
-    if tag in _FURNITURE or (tag == "header" and not inside):
-        return True
-    if tag in ("html", "body", "main", "article") or not attrs:
-        return False
-    if _HIDDEN.search(attrs):
-        return True
+def _role(attrs: str, inside: bool) -> int:
+    """What the names of an element make it: whole names count, alone or beside words of layout."""
+    found = 0
     for m in _ROLE.finditer(attrs):
-        value = re.sub(r"(?<=[a-z])(?=[A-Z])", "-", m[1] or m[2] or m[3] or "")
-        if not _ROLES.isdisjoint(_WORDS.findall(value.lower())):
-            return True
-    return False
+        value = re.sub(r"(?<=[a-z])(?=[A-Z])", "-", m[2] or m[3] or m[4] or "").lower()
+        for name in [value] if m[1].lower() == "aria-label" else value.split():
+            words = _PARTS.findall(name)
+            roles = [w for w in words if w in _ROLES and not (inside and w in _HEADERS)]
+            beside = _ABOVE if set(roles) <= _HEADERS else _BESIDE
+            if roles and all(w in _ROLES or w in beside for w in words):
+                found = max(found, LOOSE if _FOREIGN.isdisjoint(roles) else FOREIGN)
+    return found
+
+
+def _furniture(tag: str, attrs: str, inside: bool) -> int:
+    if attrs and tag not in ("html", "body") and _HIDDEN.search(attrs):
+        return FIRM
+    if tag in ("nav", "aside", "footer"):
+        return FOREIGN
+    if tag in _FURNITURE or (tag == "header" and not inside):
+        return LOOSE
+    if tag in ("html", "body", "main") or tag in _HEADINGS or not attrs:
+        return 0
+    return _role(attrs, inside)
+
+
+class _Element:
+    """An open element: its furniture and the loose furniture around it, which is judged when all is read."""
+
+    __slots__ = ("tag", "dead", "around", "inside")
+
+    def __init__(self, tag: str, dead: int, around: tuple[int, ...], inside: bool):
+        self.tag, self.dead, self.around, self.inside = tag, dead, around, inside
 
 
 def lines_of(page: str) -> list[tuple[str, int, bool, bool]]:
-    """(text, weight, furniture, inside an article or main element) of each line, empty ones of furniture included."""
-    page = _DROPPED.sub(" ", page)
-    out: list[tuple[str, int, bool, bool]] = []
-    stack: list[tuple[str, bool, bool]] = []  # element, furniture, article
-    loose: str | None = None  # an element that the next block ends, when it is furniture itself
+    """(text, weight, furniture, inside an article or main element) of each line."""
+    page = _HEAD.sub(" ", _DROPPED.sub(" ", page), count=1)
+    out: list[tuple[str, int, int, tuple[int, ...], bool]] = []
+    stack: list[_Element] = []
+    root = _Element("", 0, (), False)
+    held: list[list[int]] = []  # of each loose element: characters outside links, whether a first heading or an article is in it, and lines
+    loose: _Element | None = None  # an element that the next block ends, when it is furniture itself
     links, titled, parts, weight, at = 0, False, [], 0, 0
 
     def end_line() -> None:
         nonlocal parts, weight
         text = " ".join("".join(parts).split())
-        dead = loose is not None or bool(stack and stack[-1][1])
-        if text or (dead and out and out[-1][0]):
-            out.append((text, 0 if dead else weight, dead, bool(stack and stack[-1][2])))
+        if text:
+            here = loose or (stack[-1] if stack else root)
+            out.append((text, weight, here.dead, here.around, here.inside))
+            for x in here.around:
+                held[x][0] += weight
+                held[x][2] += 1
         parts, weight = [], 0
 
     def add(raw: str) -> None:
@@ -93,20 +129,40 @@ def lines_of(page: str) -> list[tuple[str, int, bool, bool]]:
             if m[1]:
                 if tag in _NESTED:
                     for i in range(len(stack) - 1, -1, -1):
-                        if stack[i][0] == tag:
+                        if stack[i].tag == tag:
                             del stack[i:]
                             break
                     links = 0
             else:
-                dead, inside = (stack[-1][1], stack[-1][2]) if stack else (False, False)
-                own = _furniture(tag, m[3] or "", inside)
+                up = stack[-1] if stack else root
+                own = _furniture(tag, m[3] or "", up.inside)
+                dead, around, inside = up.dead, up.around, up.inside
+                if own <= LOOSE and tag in _KEPT_HEADS:  # what is marked as text is no furniture of its wrappers
+                    if dead < (FIRM if tag == "main" else FOREIGN):
+                        dead = 0
+                    if not dead:
+                        for x in around:
+                            held[x][1] = 1
+                        around, inside = (), True
+                elif not dead and tag == "h1":
+                    for x in around:
+                        held[x][1] = 1
+                if own > LOOSE:
+                    dead = max(dead, own)
+                elif own:
+                    around = (*around, len(held))
+                    held.append([0, 0, 0])
                 if tag in _NESTED and not (m[3] or "").endswith("/"):
-                    stack.append((tag, dead or own, inside or tag in _KEPT_HEADS))
+                    stack.append(_Element(tag, dead, around, inside))
                 elif own:
-                    loose = tag
+                    loose = _Element(tag, dead, around, inside)
     add(page[at:])
     end_line()
-    return out
+    # a loose element is a wrapper where it holds most of the text, with a first heading, or all of it in several lines
+    total = sum(w for _, w, dead, _, _ in out if not dead)
+    free = sum(w for _, w, dead, around, _ in out if not dead and not around)
+    wraps = [2 * w > total and (marked or (n > 1 and not free)) for w, marked, n in held]
+    return [(text, w, bool(dead) or not all(wraps[x] for x in around), inside) for text, w, dead, around, inside in out]
 
 
 def main_text(page: str | None, window: int = BLOCK_LINES, share: float = SHARE) -> str:
@@ -114,8 +170,8 @@ def main_text(page: str | None, window: int = BLOCK_LINES, share: float = SHARE)
     if not page:
         return ""
     lines = lines_of(page)
-    marked = any(inside and weight for _, weight, _, inside in lines)
-    lines = [x for x in lines if x[0] and not x[2] and (x[3] or not marked)]
+    marked = any(inside and weight and not dead for _, weight, dead, inside in lines)
+    lines = [x for x in lines if not x[2] and (x[3] or not marked)]
     if marked:
         return "\n\n".join(x[0] for x in lines)
     n = len(lines)
