@@ -13,6 +13,7 @@ from ..sources.tables import SNAPSHOTS, levels, stored
 
 METHODS_COMPARED = ("full_rerank", "two_set", "banded", "adaptive", "round_relax", "queue_relax", "greedy_hops", "depth_first", "random", "single_route", "direct_only")
 HOPS, DEMAND = 3, 2000
+REACH = 5  # hops of the queries named _h5, the bound of the reference; three are as far as the SQL goes
 
 
 def _kept(spark: SparkSession, sf_dir: str, graph: str = "N", before: str | None = None) -> DataFrame:
@@ -34,32 +35,32 @@ def hub_pairs(lv: DataFrame, q: int = DEMAND) -> DataFrame:
     return both.select((F.col("s") * 1000000 + F.col("t")).cast("long").alias("query_id"), "s", "t", F.lit(q).cast("long").alias("q"))
 
 
-def _fills(method: str, **options) -> Callable:
+def _fills(method: str, hops: int, **options) -> Callable:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         lv = _kept(spark, sf_dir)
-        return engine.route_many(lv, engine.specs(stored(flagship(lv)), method, **options), HOPS).select("step", "route_id", "amount", "key")
+        return engine.route_many(lv, engine.specs(stored(flagship(lv)), method, max_hops=hops, **options), hops).select("step", "route_id", "amount", "key")
 
     return run
 
 
-def _priced(spark: SparkSession, sf_dir: str, max_hops: int = HOPS) -> DataFrame:
+def _priced(spark: SparkSession, sf_dir: str, max_hops: int) -> DataFrame:
     lv = _kept(spark, sf_dir)
     return routes.price_routes(routes.enumerate_routes(lv.select("u", "v").distinct(), flagship(lv), max_hops), ladders.front(lv))
 
 
-def _compared(spark: SparkSession, sf_dir: str) -> DataFrame:
+def _compared(spark: SparkSession, sf_dir: str, hops: int) -> DataFrame:
     lv = _kept(spark, sf_dir)
     pairs = stored(hub_pairs(lv, 200))
-    asked = reduce(DataFrame.unionAll, [engine.specs(pairs, m, k=16, bands=20) for m in METHODS_COMPARED])
-    return engine.with_output(engine.route_many(lv, asked, HOPS))
+    asked = reduce(DataFrame.unionAll, [engine.specs(pairs, m, k=16, bands=20, max_hops=hops) for m in METHODS_COMPARED])
+    return engine.with_output(engine.route_many(lv, asked, hops))
 
 
-def method_outputs(spark, sf_dir):
+def method_outputs(spark, sf_dir, hops=HOPS):
     """Every method on every hub pair: executed amount, fills, and output against the exact reference."""
-    return measures.output_ratio(_compared(spark, sf_dir))
+    return measures.output_ratio(_compared(spark, sf_dir, hops))
 
 
-def _swept(spark: SparkSession, sf_dir: str, rows: list[tuple], hops: int = HOPS) -> DataFrame:
+def _swept(spark: SparkSession, sf_dir: str, rows: list[tuple], hops: int) -> DataFrame:
     """rows: (label, method, k, bands, q) on the flagship pair."""
     lv = _kept(spark, sf_dir)
     names = {i: r[0] for i, r in enumerate(rows)}
@@ -70,23 +71,23 @@ def _swept(spark: SparkSession, sf_dir: str, rows: list[tuple], hops: int = HOPS
     return measures.summary(fills).withColumn("setting", label)
 
 
-def k_sweep(spark, sf_dir):
+def k_sweep(spark, sf_dir, hops=HOPS):
     """Hot-set sizes with one cold set, and the adaptive policy: the same fills, other rebuilds and reads."""
     ks = [10, 20, 40, 80, 160, 320]
-    return _swept(spark, sf_dir, [*((f"k={k}", "two_set", k, 1, DEMAND) for k in ks), ("adaptive", "adaptive", 8, 20, DEMAND)])
+    return _swept(spark, sf_dir, [*((f"k={k}", "two_set", k, 1, DEMAND) for k in ks), ("adaptive", "adaptive", 8, 20, DEMAND)], hops)
 
 
-def band_sweep(spark, sf_dir):
-    return _swept(spark, sf_dir, [(f"bands={b}", "banded" if b > 1 else "two_set", 16, b, DEMAND) for b in (1, 10, 100)])
+def band_sweep(spark, sf_dir, hops=HOPS):
+    return _swept(spark, sf_dir, [(f"bands={b}", "banded" if b > 1 else "two_set", 16, b, DEMAND) for b in (1, 10, 100)], hops)
 
 
-def demand_sweep(spark, sf_dir):
-    return _swept(spark, sf_dir, [(f"q={q}", "banded", 16, 20, q) for q in (20, 200, 2000)])
+def demand_sweep(spark, sf_dir, hops=HOPS):
+    return _swept(spark, sf_dir, [(f"q={q}", "banded", 16, 20, q) for q in (20, 200, 2000)], hops)
 
 
-def candidate_growth(spark, sf_dir):
+def candidate_growth(spark, sf_dir, hops=HOPS):
     lv = _kept(spark, sf_dir)
-    found = routes.enumerate_routes(lv.select("u", "v").distinct(), flagship(lv), HOPS)
+    found = routes.enumerate_routes(lv.select("u", "v").distinct(), flagship(lv), hops)
     return found.groupBy("hops").agg(F.count("*").alias("routes"))
 
 
@@ -94,9 +95,30 @@ def snapshot_stats(spark, sf_dir):
     return reduce(DataFrame.unionAll, [measures.graph_stats(_kept(spark, sf_dir, before=b)).withColumn("snapshot", F.lit(i)) for i, b in SNAPSHOTS.items()])
 
 
-def selection_share(spark, sf_dir):
+def selection_share(spark, sf_dir, hops=HOPS):
     lv = _kept(spark, sf_dir)
-    return measures.top_share(engine.route_many(lv, engine.specs(stored(hub_pairs(lv)), "banded", k=64, bands=20), HOPS))
+    return measures.top_share(engine.route_many(lv, engine.specs(stored(hub_pairs(lv)), "banded", k=64, bands=20, max_hops=hops), hops))
+
+
+def _routing(hops: int) -> dict[str, Callable[[SparkSession, str], DataFrame]]:
+    return {
+        "candidate_growth": lambda s, d: candidate_growth(s, d, hops),
+        "route_prices": lambda s, d: _priced(s, d, hops).select("route_id", "hops", "key", "bottleneck"),
+        "hot_split": lambda s, d: routes.hot_split(_priced(s, d, hops), 64).select("route_id", "key", "place", "hot"),
+        "bands_rank": lambda s, d: routes.banded(_priced(s, d, hops), 20).select("route_id", "key", "band"),
+        "affected_per_ladder": lambda s, d: measures.affected(routes.hops_of(_priced(s, d, hops))),
+        "route_dispersion": lambda s, d: measures.dispersion(_priced(s, d, hops)),
+        "fills_full_rerank": _fills("full_rerank", hops),
+        "fills_two_set": _fills("two_set", hops, k=64),
+        "fills_banded": _fills("banded", hops, k=64, bands=20),
+        "fills_adaptive": _fills("adaptive", hops, k=8, bands=20),
+        "fills_depth_first": _fills("depth_first", hops),
+        "method_outputs": lambda s, d: method_outputs(s, d, hops),
+        "k_sweep": lambda s, d: k_sweep(s, d, hops),
+        "band_sweep": lambda s, d: band_sweep(s, d, hops),
+        "demand_sweep": lambda s, d: demand_sweep(s, d, hops),
+        "selection_share": lambda s, d: selection_share(s, d, hops),
+    }
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
@@ -110,20 +132,6 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "depth_profile": lambda s, d: measures.depth_profile(levels(s, d)),
     "hub_vertices": lambda s, d: measures.hubs(levels(s, d)),
     "query_set": lambda s, d: hub_pairs(levels(s, d)),
-    "candidate_growth": candidate_growth,
-    "route_prices": lambda s, d: _priced(s, d).select("route_id", "hops", "key", "bottleneck"),
-    "hot_split": lambda s, d: routes.hot_split(_priced(s, d), 64).select("route_id", "key", "place", "hot"),
-    "bands_rank": lambda s, d: routes.banded(_priced(s, d), 20).select("route_id", "key", "band"),
-    "affected_per_ladder": lambda s, d: measures.affected(routes.hops_of(_priced(s, d))),
-    "route_dispersion": lambda s, d: measures.dispersion(_priced(s, d)),
-    "fills_full_rerank": _fills("full_rerank"),
-    "fills_two_set": _fills("two_set", k=64),
-    "fills_banded": _fills("banded", k=64, bands=20),
-    "fills_adaptive": _fills("adaptive", k=8, bands=20),
-    "fills_depth_first": _fills("depth_first"),
-    "method_outputs": method_outputs,
-    "k_sweep": k_sweep,
-    "band_sweep": band_sweep,
-    "demand_sweep": demand_sweep,
-    "selection_share": selection_share,
+    **_routing(HOPS),
+    **{f"{name}_h{REACH}": f for name, f in _routing(REACH).items()},
 }
