@@ -54,8 +54,8 @@ _BUCKETS = _Buckets()
 
 
 def grams(word: str) -> list[int]:
-    """Buckets of a word's character trigrams with its edges; words beyond 256 characters by their first ones."""
-    w = f"<{word[:256]}>"
+    """Buckets of a word's character trigrams with its edges."""
+    w = f"<{word}>"
     return [_BUCKETS[w[i : i + 3]] for i in range(max(1, len(w) - 2))]
 
 
