@@ -7,7 +7,8 @@ shingle votes with its multiplicity. The items' fingerprints are filed by eight
 blocks of eight bits, and in each block under all values within two bits. Two
 fingerprints that differ in at most 23 bits differ in at most two bits of some
 block, so every item within that radius is a candidate. Candidates are verified
-by the exact weighted similarity of the shingle multisets.
+by the exact weighted similarity of the shingle multisets. An item of fewer than
+five words is looked up among the runs of as many words.
 
 The benchmark is indexed in groups of at most ``GROUP_SHINGLES`` shingles, and
 documents are read once per group: what a task holds does not grow with the benchmark.
@@ -56,15 +57,22 @@ def fingerprints(shingles: np.ndarray, starts: np.ndarray, n: int) -> np.ndarray
     return out
 
 
+def _order(match: tuple) -> tuple:
+    return (match[0] is None, match[0] or 0, *match[1:])
+
+
 class Index:
     """The items of one group, by size."""
 
-    def __init__(self, items: list[tuple[int, str]], threshold: float = THRESHOLD):
+    def __init__(self, items: list[tuple[int | None, str]], threshold: float = THRESHOLD):
         self.threshold = threshold
         self.ids, self.shingles = [], []
+        self.short: dict[int, dict[int, list]] = {}  # words, their hash: ids of items
         for item_id, text in items:
             words = word_hashes(text)
-            if len(words):
+            if 0 < len(words) < SHINGLE:
+                self.short.setdefault(len(words), {}).setdefault(int(shingle_hashes(words)[0]), []).append(item_id)
+            elif len(words):
                 self.ids.append(item_id)
                 self.shingles.append(shingle_hashes(words))
         sizes = np.array([len(s) for s in self.shingles], dtype=np.int64)
@@ -95,15 +103,26 @@ class Index:
         at = np.fromiter(sorted(found), dtype=np.int64, count=len(found))
         return at[np.bitwise_count(self.prints[at] ^ print_) <= RADIUS]
 
-    def matches(self, text: str | None) -> list[tuple[int, int, int, float]]:
+    def brief(self, words: np.ndarray) -> list[tuple[int | None, int, int, float]]:
+        """The first run of every item of fewer than five words."""
+        out = []
+        for n, filed in self.short.items():
+            if len(words) >= n:
+                runs = shingle_hashes(words, n)
+                wanted = np.fromiter(filed, dtype=np.uint64, count=len(filed))
+                values, first = np.unique(runs, return_index=True)
+                hit = np.isin(values, wanted)
+                out += [(i, start, n, 1.0) for h, start in zip(values[hit].tolist(), first[hit].tolist()) for i in filed[h]]
+        return out
+
+    def matches(self, text: str | None) -> list[tuple[int | None, int, int, float]]:
         """(item_id, first word, words, similarity) of the best, then first, window of every item that the text holds."""
         words = word_hashes(text)
         shingles = shingle_hashes(words)
-        if not len(shingles) or not len(self.known):
-            return []
-        mark = self.marks(shingles)
+        out = self.brief(words)
+        mark = self.marks(shingles) if len(shingles) and len(self.known) else np.zeros(0, dtype=bool)
         if not mark.any():
-            return []
+            return sorted(out, key=_order)
         total = np.concatenate([[0], np.cumsum(mark)])
         best: dict[int, tuple[float, int, int]] = {}
         for n in self.sizes:
@@ -118,16 +137,16 @@ class Index:
                     if s >= self.threshold and (i not in best or s > best[i][0]):
                         best[i] = (s, start, w)
         size = min(SHINGLE, len(words))
-        return sorted((self.ids[i], start, w + size - 1, s) for i, (s, start, w) in best.items())
+        return sorted([*out, *((self.ids[i], start, w + size - 1, s) for i, (s, start, w) in best.items())], key=_order)
 
 
 def indexes(benchmark: DataFrame, threshold: float = THRESHOLD, group: int = GROUP_SHINGLES) -> Iterator[Index]:
-    """The benchmark in groups, each fetched alone; an item's group is by hash of its id."""
-    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), "text").filter("item_id IS NOT NULL AND text IS NOT NULL")
+    """The benchmark in groups, each fetched alone; an item's group is by hash of its id and text."""
+    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), "text").filter("text IS NOT NULL")
     weight = items.agg(F.sum(F.length("text"))).first()[0] or 0  # shingles are fewer than characters
     n = -(-weight // group)
     for g in range(n):
-        part = items.filter(F.pmod(F.xxhash64("item_id"), F.lit(n)) == g)
+        part = items.filter(F.pmod(F.xxhash64("item_id", "text"), F.lit(n)) == g)
         yield Index([tuple(r) for r in part.orderBy("item_id", "text").collect()], threshold)
 
 
@@ -135,9 +154,8 @@ def matches(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD,
     """doc_id, item_id, start, n_words, similarity: the best window of every item in every document that holds it.
 
     Documents need doc_id and text, the benchmark item_id and text; other columns are
-    ignored. Null, empty and wordless texts hold nothing; items with such texts or a null id are
-    in nothing. An item of fewer than five words is matched by a text of just these
-    words. Ties go to the first window. Repeated rows are reported each; null ids stay null.
+    ignored. Null, empty and wordless texts hold nothing; items with such texts are
+    in nothing. An item of fewer than five words is matched by these words in a row. Ties go to the first window. Repeated rows are reported each; null ids stay null.
     """
     spark, schema = docs.sparkSession, "doc_id long, item_id long, start long, n_words long, similarity double"
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
