@@ -4,7 +4,8 @@ A byte-level BPE or word BPE never merges across a white-space boundary, so a
 text's ids are the ids of its white-space separated pieces, one after another.
 The encoder cuts texts at those boundaries, looks pieces up in a bounded cache
 and asks the library only for pieces it has not met. Tokenizer files whose
-normalizer or pre-tokenizer is not one of the two known shapes are encoded whole.
+normalizer or pre-tokenizer is not one of the two known shapes, and texts that
+hold one of the file's added tokens, are encoded whole.
 """
 
 from __future__ import annotations
@@ -62,9 +63,13 @@ class PieceEncoder:
         from tokenizers import Tokenizer
 
         self.tok = Tokenizer.from_file(path)
-        self.tok.encode_special_tokens = True
         with open(path, encoding="utf-8") as f:
-            self.shape = _shape(json.load(f))
+            spec = json.load(f)
+        self.shape = _shape(spec)
+        added = [x for x in spec.get("added_tokens") or [] if x.get("content")]
+        if any(x.get("normalized") for x in added):
+            self.shape = "whole"  # such tokens are sought in rewritten text
+        self.added = [x["content"] for x in added]
         self.dtype = np.dtype(dtype)
         self.width = self.dtype.itemsize
         self.model = self.tok.model
@@ -123,7 +128,7 @@ class PieceEncoder:
     def encode(self, text: str | None) -> bytes:
         if not text:
             return b""
-        if self.shape == "whole":
+        if self.shape == "whole" or any(x in text for x in self.added):
             return self._library(text)
         odd = text[0] in " \n" or text[-1] in " \n" or any(x in text for x in _UNUSUAL)
         if odd and _CONTROL.search(text):
