@@ -353,14 +353,15 @@ def fit(docs: DataFrame, labels: DataFrame, learn: Column, sample: int = SAMPLE,
     known = labels.filter(learn & F.col("toxic").isNotNull() & F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     take = lambda y, n: known.filter(F.col("toxic") == y).orderBy(F.xxhash64("doc_id"), "doc_id").limit(n)
     picked = take(1, sample_toxic).unionByName(take(0, sample - sample_toxic))
-    rows = docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id").select("doc_id", "text", "toxic")  # bounded by ``sample``
+    # bounded by ``sample``; the corpus is read by all tasks, only the sample meets in one
+    rows = docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id").select("doc_id", "text", "toxic")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         got = sorted((x for b in batches for x in zip(*(b.column(c).to_pylist() for c in ("doc_id", "text", "toxic")))), key=lambda x: (x[0], x[1] or ""))
         net = train([x[1] for x in got], [x[2] for x in got])
         yield pa.RecordBatch.from_arrays([pa.array([net.dumped()])], names=["net"])
 
-    found = rows.coalesce(1).mapInArrow(run, "net binary").collect()
+    found = rows.repartition(1).mapInArrow(run, "net binary").collect()
     return bytes(found[0][0]) if found else train([], []).dumped()
 
 
@@ -375,16 +376,16 @@ def _scorer(data: bytes) -> Scorer:
     return _SCORERS[key]
 
 
-def score(docs: DataFrame, net: bytes) -> DataFrame:
-    """``docs`` with ``score`` (double): null, empty and wordless texts have 0; repeated rows are scored each. Columns are kept as they are, but for an own ``score``."""
-    columns = [c for c in docs.columns if c != "score"]
-    docs = docs.select(*columns)
+def score(docs: DataFrame, net: bytes, name: str = "score") -> DataFrame:
+    """``docs`` with the column ``name`` (double): null, empty and wordless texts have 0; repeated rows are scored each. Other columns are kept as they are; one of that name is replaced."""
+    columns = [c for c in docs.columns if c != name]
+    docs = docs.select(*(f"`{c}`" for c in columns))
     sent = docs.sparkSession.sparkContext.broadcast(net)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             if batch.num_rows:
                 got = _scorer(sent.value).scores(batch.column("text").to_pylist())
-                yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(got, pa.float64())], names=[*columns, "score"])
+                yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(got, pa.float64())], names=[*columns, name])
 
-    return docs.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField("score", T.DoubleType())]))
+    return docs.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField(name, T.DoubleType())]))
