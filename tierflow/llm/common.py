@@ -19,11 +19,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def scratch(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir``, or one of our own where the session names none."""
+    """A new folder under the one that driver and executors share, ``spark.checkpoint.dir``. Only a local session may go without: it gets a folder of its own."""
     shared = spark.conf.get("spark.checkpoint.dir", None)
     if not shared:
         ctx = spark.sparkContext
         if ctx.getCheckpointDir() is None:
+            if not ctx.master.startswith("local"):
+                raise ValueError("spark.checkpoint.dir has to name a folder that driver and executors share")
             ctx.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="tierflow-"))
         shared = ctx.getCheckpointDir()
     return f"{shared.rstrip('/')}/llm-{uuid.uuid4().hex}"
