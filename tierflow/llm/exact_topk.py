@@ -6,7 +6,8 @@ whole in one place. A pass scores all pairs of a block with one matrix product
 and counts, for every query, how many scores lie in each bin of the interval
 that is known to hold the k-th best; the counts are summed over the cluster and
 the interval shrinks to one bin. Scores are whole numbers, so it ends at the
-k-th value itself. A last pass keeps what is above it and, of what equals it,
+k-th value itself. Blocks hold vectors of like magnitude: their products are taken
+in doubles, in 64-bit integers or in unbounded ones, whichever is exact. A last pass keeps what is above it and, of what equals it,
 the smallest ids that fit, first in each block, then among the blocks' survivors.
 """
 
@@ -26,37 +27,42 @@ BINS = 1024
 BLOCK_ROWS, QUERY_ROWS = 4096, 1024
 GROUP_BLOCKS = 16  # data blocks that share one copy of the queries
 SCALE = 256.0
-MAX_ABS = 1 << 25  # of a scaled component: inner products of so many dimensions stay exact in a double
+DOUBLE, LONG = 1 << 53, 1 << 63  # sums below are exact in doubles, in 64-bit integers
 
 
 def scaled(vectors: DataFrame, scale: float = SCALE) -> DataFrame:
     """vec_id and its components as floor(scale * x); vectors that are null or hold null or non-finite components take no part."""
     x = F.col("embedding")
+
+    def whole(e: Column) -> Column:
+        y = F.lit(scale) * e.cast("double")
+        return F.when(F.abs(y) < F.lit(float(1 << 52)), F.floor(y).cast("double")).otherwise(y)  # larger ones are whole, and may exceed a long
+
     sound = x.isNotNull() & F.col("vec_id").isNotNull() & F.forall(x, lambda e: e.isNotNull() & ~F.isnan(e) & (F.abs(e) < F.lit(float("inf"))))
-    return vectors.select("vec_id", "embedding").filter(sound).select(F.col("vec_id").cast("long").alias("vec_id"), F.transform(x, lambda e: F.floor(F.lit(scale) * e.cast("double")).cast("double")).alias("v"))
+    return vectors.select("vec_id", "embedding").filter(sound).select(F.col("vec_id").cast("long").alias("vec_id"), F.transform(x, whole).alias("v"))
 
 
 def blocks(vectors: DataFrame, rows: int) -> DataFrame:
-    """Blocks of at most ``rows`` vectors of one length: n, dim, ids and components as bytes."""
+    """Blocks of at most ``rows`` vectors of one length and magnitude (2^16, 2^28 or more): n, dim, ids and components as bytes."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[int, list] = {}
+        held: dict[tuple[int, int], list] = {}
 
-        def flush(dim: int) -> pa.RecordBatch:
-            part = held.pop(dim)
+        def flush(key: tuple[int, int]) -> pa.RecordBatch:
+            part, dim = held.pop(key), key[0]
             ids = np.array([i for i, _ in part], dtype="<i8")
             values = np.array([v for _, v in part], dtype="<f8").reshape(len(part), dim)
-            if dim and np.abs(values).max() >= MAX_ABS:
-                raise ValueError("a component is too large for exact scores")
             return pa.RecordBatch.from_arrays([pa.array([len(part)], pa.int32()), pa.array([dim], pa.int32()), pa.array([ids.tobytes()]), pa.array([values.tobytes()])], names=["n", "dim", "ids", "values"])
 
         for batch in batches:
             for i, v in zip(batch.column("vec_id").to_pylist(), batch.column("v").to_pylist()):
-                held.setdefault(len(v), []).append((i, v))
-                if len(held[len(v)]) >= rows:
-                    yield flush(len(v))
-        for dim in list(held):
-            yield flush(dim)
+                top = max(map(abs, v), default=0)
+                key = (len(v), (top >= 1 << 16) + (top >= 1 << 28))
+                held.setdefault(key, []).append((i, v))
+                if len(held[key]) >= rows:
+                    yield flush(key)
+        for key in list(held):
+            yield flush(key)
 
     return vectors.mapInArrow(run, "n int, dim int, ids binary, values binary")
 
@@ -69,12 +75,24 @@ def _pairs(data: DataFrame, asked: DataFrame, groups: int) -> DataFrame:
     return left.join(right, ["g", "dim"])
 
 
+def _products(q: np.ndarray, x: np.ndarray) -> np.ndarray:
+    """Inner products of whole numbers; those beyond a long are the next long that is free."""
+    reach = np.abs(q).max(initial=0) * np.abs(x).max(initial=0) * max(q.shape[1], 1)
+    if reach < DOUBLE:
+        return np.rint(q @ x.T).astype(np.int64)
+    if reach < LONG / 2:
+        return q.astype(np.int64) @ x.astype(np.int64).T
+    big = [[int(e) for e in v] for v in x.tolist()]
+    asked = [[int(e) for e in v] for v in q.tolist()]
+    return np.array([[max(LEAST, min(LONG - 1, sum(a * b for a, b in zip(u, v)))) for v in big] for u in asked], dtype=np.int64).reshape(len(q), len(x))
+
+
 def _scores(row: dict) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Ids, query ids, and scores by query; a query's own row scores below all."""
     ids, qids = np.frombuffer(row["ids"], "<i8"), np.frombuffer(row["q_ids"], "<i8")
     x = np.frombuffer(row["values"], "<f8").reshape(len(ids), row["dim"])
     q = np.frombuffer(row["q_values"], "<f8").reshape(len(qids), row["dim"])
-    s = np.rint(q @ x.T).astype(np.int64)
+    s = _products(q, x)
     order = np.argsort(ids, kind="stable")
     at = np.searchsorted(ids[order], qids)
     for j in np.flatnonzero(ids[order][np.minimum(at, len(ids) - 1)] == qids):
@@ -82,8 +100,9 @@ def _scores(row: dict) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return ids, qids, s
 
 
-LOWEST = -(1 << 61)  # the score of a query with its own row
-NO_LIMIT = -(1 << 60)  # below every score of a pair
+LOWEST = -LONG  # the score of a query with its own row
+NO_LIMIT = -LONG + 1  # below every score of a pair
+LEAST = -LONG + 2
 
 
 def _histogram(k: int):
@@ -97,7 +116,8 @@ def _histogram(k: int):
                 _, qids, s = _scores(row)
                 low, width = np.frombuffer(row["q_low"], "<i8")[:, None], np.frombuffer(row["q_width"], "<i8")[:, None]
                 inside = s >= low
-                bins = np.minimum((s - low) // width, BINS)
+                # unsigned, as scores and limits may lie further apart than a long
+                bins = np.minimum((s.view(np.uint64) - low.view(np.uint64)) // width.view(np.uint64), np.uint64(BINS)).astype(np.int64)
                 key = (np.arange(len(qids))[:, None] * (BINS + 1) + bins)[inside]
                 count = np.bincount(key, minlength=len(qids) * (BINS + 1)).reshape(len(qids), BINS + 1)
                 above = np.cumsum(count[:, ::-1], axis=1)[:, ::-1] - count
@@ -135,7 +155,8 @@ def top_k(vectors: DataFrame, queries: Column, k: int = K, scale: float = SCALE)
 
     ``vectors`` has vec_id and embedding; other columns are ignored. Rows of one
     vec_id are candidates each; as a query they are one, the smallest vector. Only vectors of the query's length are compared.
-    Ties go to the smaller vec_id. No sound vectors or no queries: no rows.
+    Ties go to the smaller vec_id. Empty vectors score 0 with each other. Scores are
+    exact; beyond a long they count as the long's end. No sound vectors or no queries: no rows.
     """
     spark = vectors.sparkSession
     base = scratch(spark)
@@ -150,10 +171,10 @@ def top_k(vectors: DataFrame, queries: Column, k: int = K, scale: float = SCALE)
         for batch in batches:
             for row in batch.to_pylist():
                 v = np.frombuffer(row["values"], "<f8").reshape(row["n"], row["dim"])
-                yield pa.RecordBatch.from_arrays([pa.array([row["dim"]], pa.int32()), pa.array([float(np.sqrt((v * v).sum(axis=1)).max(initial=0))])], names=["dim", "norm"])
+                yield pa.RecordBatch.from_arrays([pa.array([row["dim"]], pa.int32()), pa.array([min(float(np.sqrt((v * v).sum(axis=1)).max(initial=0)), 1e10)])], names=["dim", "norm"])
 
     # by Cauchy-Schwarz no score leaves [-reach, reach]
-    reach = {r["dim"]: int(r["norm"] ** 2) + 1 for r in data.mapInArrow(bound, "dim int, norm double").groupBy("dim").agg(F.max("norm").alias("norm")).collect()}
+    reach = {r["dim"]: min(int(r["norm"] ** 2 * (1 + 1e-9)) + 1, LONG - 2) for r in data.mapInArrow(bound, "dim int, norm double").groupBy("dim").agg(F.max("norm").alias("norm")).collect()}
 
     def opened(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
