@@ -1,13 +1,14 @@
 """Main text of web pages by the distribution of line blocks.
 
-Markup is stripped into lines, one per block element. A line weighs the
-characters of its text outside links; lines of page furniture (navigation,
-adverts, forms and the like, known by element or role) are left out. Where a
-page marks an article or main element with text, all other lines in it are main text.
-Elsewhere weights are summed over a sliding window of lines: text starts where the sums
-surge from nothing and ends where they dive back to nothing. Every stretch between a surge and
-its dive that carries a fair share of the heaviest one's weight is main text. A
-first heading weighs its text in links too.
+Markup is stripped into lines, one per block element. Lines of page furniture
+(navigation, adverts, forms and the like, known by element or role) are left out.
+A line weighs the characters of its text outside links, a first heading those in
+links too. Where a page marks an article or main element with text, the lines in
+it weigh at least ``LINE`` and all others nothing. Weights are summed over every
+block of successive lines. Text surges where a block's sum reaches the threshold,
+a bounded share of the highest sum, and dives where sums fall below it again. Of these
+stretches, those that carry a fair share of the heaviest one's weight are main
+text, with the lines between them. One pass reads the page.
 """
 
 from __future__ import annotations
@@ -20,12 +21,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-BLOCK_LINES = 3  # lines a window sums
-SHARE = 0.25  # of the heaviest stretch's weight
+BLOCK_LINES = 3  # lines a block sums
+SURGE, SURGE_CHARS = 0.1, 40  # of the highest sum, and this much at most: where text begins and ends
+SHARE = 0.1  # of the heaviest stretch's weight
+LINE = 20  # least weight of a line that is marked as text
 
-_DROPPED = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<(script|style|noscript|template|svg|math|iframe|object|select|textarea|canvas|audio|video)\b(?:[^>\"']|\"[^\"]*\"|'[^']*')*?(?:/>|>.*?(?:</\1\s*>|\Z))", re.S | re.I)
-_HEAD = re.compile(r"<head\b(?:[^>\"']|\"[^\"]*\"|'[^']*')*>.*?(?:</head\s*>|(?=<(?:body|address|article|aside|blockquote|center|details|dialog|div|dl|fieldset|figure|footer|form|h[1-6]|header|hr|main|menu|nav|ol|p|pre|section|table|ul)\b))", re.S | re.I)
-_TAG = re.compile(r"<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?][^>]*>", re.S)
+_ATTRIBUTES = re.compile(r"""(?:[^>"'=]++|=\s*+(?:"[^"]*+"|'[^']*+')?+|["'])*+""")
+_NAME = re.compile(r"/?([a-zA-Z][a-zA-Z0-9:-]*+)")
+# Elements that go with all they hold, and those that end an open head
+_DROPPED = frozenset("script style noscript template svg math iframe object select textarea canvas audio video".split())
+_BODY = frozenset("body address article aside blockquote center details dialog div dl fieldset figure footer form h1 h2 h3 h4 h5 h6 header hr main menu nav ol p pre section table ul".split())
 _ROLE = re.compile(r"(?<![\w-])(class|id|role|aria-label)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>\"']+))", re.I)
 _HIDDEN = re.compile(r"(?:^|\s)hidden(?:[\s=/]|$)|aria-hidden\s*=\s*[\"']?true|display\s*:\s*none|visibility\s*:\s*hidden", re.I)
 
@@ -82,19 +87,84 @@ class _Element:
 
     __slots__ = ("tag", "dead", "around", "inside")
 
-    def __init__(self, tag: str, dead: int, around: tuple[int, ...], inside: bool):
+    def __init__(self, tag: str, dead: int, around: int, inside: bool):
         self.tag, self.dead, self.around, self.inside = tag, dead, around, inside
 
 
+class _Loose:
+    """A loose element: what it holds, and the next one around it (-1: none)."""
+
+    __slots__ = ("up", "weight", "marked", "lines")
+
+    def __init__(self, up: int):
+        self.up, self.weight, self.marked, self.lines = up, 0, False, 0
+
+
+def tokens(page: str) -> Iterator[tuple[str, str, bool, str]]:
+    """(text before, tag or "", closing, attributes) in page order, without comments, dropped elements and the head; one pass."""
+    at, n, head, low = 0, len(page), 0, None
+    text: list[str] = []
+    last = page.rfind(">")
+    while True:
+        i = page.find("<", at)
+        if i < 0 or i > last and not page.startswith("<!--", i):
+            break
+        if head != 1:
+            text.append(page[at:i])
+        m = _NAME.match(page, i + 1)
+        if not m:
+            if page.startswith("<!--", i) or page.startswith("<![CDATA[", i):
+                end = "-->" if page[i + 2] == "-" else "]]>"
+                at = page.find(end, i)
+                at = n if at < 0 else at + len(end)
+                text.append(" ")
+            elif page[i + 1 : i + 2] in ("!", "?", "/"):
+                at = page.find(">", i) + 1
+            else:  # a bare sign
+                text.append("<")
+                at = i + 1
+            continue
+        tag, closing = m[1].lower(), page[i + 1] == "/"
+        end = _ATTRIBUTES.match(page, m.end()).end()
+        if page[end : end + 1] != ">":  # a quote swallows the rest of the page: the tag ends without it
+            end = page.find(">", m.end())
+            if end < 0:
+                break
+        attributes, at = page[m.end() : end], end + 1
+        if tag in _DROPPED:
+            if not closing and not attributes.endswith("/"):
+                low = page.lower() if low is None else low
+                if len(low) != n:  # lower case of other length: letters are compared as they are
+                    low = page
+                at = low.find(f"</{tag}", at)
+                at = n if at < 0 else at
+                end = page.find(">", at)
+                at = n if end < 0 else end + 1
+            text.append(" ")
+            continue
+        if tag == "head" and not closing and not head:
+            head = 1
+            continue
+        if head == 1:
+            if not (tag == "head" and closing) and tag not in _BODY:
+                continue
+            head = 2
+        yield "".join(text), tag, closing, attributes
+        text.clear()
+    if head != 1:
+        text.append(page[at:])
+    yield "".join(text), "", False, ""
+
+
 def lines_of(page: str) -> list[tuple[str, int, bool, bool]]:
     """(text, weight, furniture, inside an article or main element) of each line."""
-    page = _HEAD.sub(" ", _DROPPED.sub(" ", page), count=1)
-    out: list[tuple[str, int, int, tuple[int, ...], bool]] = []
+    out: list[tuple[str, int, int, int, bool]] = []
     stack: list[_Element] = []
-    root = _Element("", 0, (), False)
-    held: list[list[int]] = []  # of each loose element: characters outside links, whether a first heading or an article is in it, and lines
+    opened: dict[str, int] = {}
+    root = _Element("", 0, -1, False)
+    held: list[_Loose] = []
     loose: _Element | None = None  # an element that the next block ends, when it is furniture itself
-    links, titled, parts, weight, at = 0, False, [], 0, 0
+    links, titled, parts, weight = 0, False, [], 0
 
     def end_line() -> None:
         nonlocal parts, weight
@@ -102,99 +172,117 @@ def lines_of(page: str) -> list[tuple[str, int, bool, bool]]:
         if text:
             here = loose or (stack[-1] if stack else root)
             out.append((text, weight, here.dead, here.around, here.inside))
-            for x in here.around:
-                held[x][0] += weight
-                held[x][2] += 1
+            if here.around >= 0:
+                held[here.around].weight += weight
+                held[here.around].lines += 1
         parts, weight = [], 0
 
-    def add(raw: str) -> None:
-        nonlocal weight
+    for raw, tag, closing, attributes in tokens(page):
         if raw:
             text = html.unescape(raw)
             parts.append(text)
             if not links or titled:
                 weight += len("".join(text.split()))
-
-    for m in _TAG.finditer(page):
-        add(page[at : m.start()])
-        at = m.end()
-        tag = (m[2] or "").lower()
         if tag == "br":
             parts.append(" ")
         elif tag == "a":
-            links = 0 if m[1] else 1
+            links = 0 if closing else 1
         elif tag in _BREAKS:
             end_line()
-            loose, titled = None, tag == "h1" and not m[1]
-            if m[1]:
+            loose, titled = None, tag == "h1" and not closing
+            if closing:
                 if tag in _NESTED:
-                    for i in range(len(stack) - 1, -1, -1):
-                        if stack[i].tag == tag:
-                            del stack[i:]
+                    while opened.get(tag):
+                        top = stack.pop().tag
+                        opened[top] -= 1
+                        if top == tag:
                             break
                     links = 0
             else:
                 up = stack[-1] if stack else root
-                own = _furniture(tag, m[3] or "", up.inside)
+                own = _furniture(tag, attributes, up.inside)
                 dead, around, inside = up.dead, up.around, up.inside
                 if own <= LOOSE and tag in _KEPT_HEADS:  # what is marked as text is no furniture of its wrappers
                     if dead < (FIRM if tag == "main" else FOREIGN):
                         dead = 0
                     if not dead:
-                        for x in around:
-                            held[x][1] = 1
-                        around, inside = (), True
-                elif not dead and tag == "h1":
-                    for x in around:
-                        held[x][1] = 1
+                        if around >= 0:
+                            held[around].marked = True
+                        around, inside = -1, True
+                elif not dead and tag == "h1" and around >= 0:
+                    held[around].marked = True
                 if own > LOOSE:
                     dead = max(dead, own)
                 elif own:
-                    around = (*around, len(held))
-                    held.append([0, 0, 0])
-                if tag in _NESTED and not (m[3] or "").endswith("/"):
+                    held.append(_Loose(around))
+                    around = len(held) - 1
+                if tag in _NESTED and not attributes.endswith("/"):
                     stack.append(_Element(tag, dead, around, inside))
+                    opened[tag] = opened.get(tag, 0) + 1
                 elif own:
                     loose = _Element(tag, dead, around, inside)
-    add(page[at:])
     end_line()
     # a loose element is a wrapper where it holds most of the text, with a first heading, or all of it in several lines
     total = sum(w for _, w, dead, _, _ in out if not dead)
-    free = sum(w for _, w, dead, around, _ in out if not dead and not around)
-    wraps = [2 * w > total and (marked or (n > 1 and not free)) for w, marked, n in held]
-    return [(text, w, bool(dead) or not all(wraps[x] for x in around), inside) for text, w, dead, around, inside in out]
+    free = sum(w for _, w, dead, around, _ in out if not dead and around < 0)
+    for x in reversed(held):  # an element's place comes after that of the one around it
+        if x.up >= 0:
+            up = held[x.up]
+            up.weight, up.marked, up.lines = up.weight + x.weight, up.marked or x.marked, up.lines + x.lines
+    wraps: list[bool] = []
+    for x in held:
+        wraps.append(2 * x.weight > total and (x.marked or (x.lines > 1 and not free)) and (x.up < 0 or wraps[x.up]))
+    return [(text, w, bool(dead) or not (around < 0 or wraps[around]), inside) for text, w, dead, around, inside in out]
+
+
+def stretches(weights: list[int], block: int = BLOCK_LINES, surge: float = SURGE) -> list[tuple[int, int, int]]:
+    """(weight, first line, last line) between every surge and its dive."""
+    n = len(weights)
+    total = [0]
+    for w in weights:
+        total.append(total[-1] + w)
+    sums = [total[min(i + block, n)] - total[i] for i in range(n)]  # of the block that begins here
+    least = max(1, min(surge * max(sums, default=0), SURGE_CHARS))
+    out, i = [], 0
+    while i < n:
+        if sums[i] < least:
+            i += 1
+            continue
+        first = i
+        while i < n and sums[i] >= least:
+            i += 1
+        last = min(i + block - 2, n - 1)
+        while not weights[first]:  # a block's weightless edges are none of its text
+            first += 1
+        while not weights[last]:
+            last -= 1
+        if out and first <= out[-1][2]:
+            first = out.pop()[1]
+        out.append((total[last + 1] - total[first], first, last))
+    return out
 
 
-def main_text(page: str | None, window: int = BLOCK_LINES, share: float = SHARE) -> str:
+def main_text(page: str | None, block: int = BLOCK_LINES, surge: float = SURGE, share: float = SHARE) -> str:
     """Blocks of the main text, joined by two newlines; empty for null, empty and textless pages."""
     if not page:
         return ""
-    lines = lines_of(page)
-    marked = any(inside and weight and not dead for _, weight, dead, inside in lines)
-    lines = [x for x in lines if not x[2] and (x[3] or not marked)]
-    if marked:
-        return "\n\n".join(x[0] for x in lines)
-    n = len(lines)
-    weights = [w for _, w, _, _ in lines]
-    sums = [sum(weights[max(0, i - window + 1) : i + 1]) for i in range(n)]  # of the window that ends here
-    stretches, start = [], None
-    for i in range(n + 1):
-        if i < n and sums[i]:
-            start = i if start is None else start  # surge
-        elif start is not None:  # dive: the last window of nothing began after the last line of text
-            last = max(j for j in range(start, i) if weights[j])
-            stretches.append((sum(weights[start : last + 1]), start, last))
-            start = None
-    if not stretches:
+    lines = [x for x in lines_of(page) if not x[2]]
+    marked = any(inside and weight for _, weight, _, inside in lines)
+    weights = [(max(weight, LINE) if inside else 0) if marked else weight for _, weight, _, inside in lines]
+    if marked:  # of marked text, every line counts
+        surge = share = 0
+    found = stretches(weights, block, surge)
+    least = share * max((x[0] for x in found), default=0)
+    kept = [(a, b) for weight, a, b in found if weight >= least]
+    if not kept:
         return ""
-    least = share * max(s for s, _, _ in stretches)
-    return "\n\n".join(lines[j][0] for s, a, b in stretches if s >= least for j in range(a, b + 1))
+    return "\n\n".join(lines[j][0] for j in range(kept[0][0], kept[-1][1] + 1) if weights[j] or not marked)
 
 
 def extract(pages: DataFrame) -> DataFrame:
     """page_id, url, text, n_chars (code points) per row of ``pages`` (page_id, url, html; other columns are ignored).
 
-    Null and empty pages have the empty text. Repeated rows are extracted each.
+    Null and empty pages have the empty text. Repeated rows are extracted each. No rows give no rows.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
