@@ -10,8 +10,9 @@ block, so every item within that radius is a candidate. Candidates are verified
 by the exact weighted similarity of the shingle multisets. An item of fewer than
 five words is looked up among the runs of as many words.
 
-The benchmark is indexed in groups of at most ``GROUP_SHINGLES`` shingles, and
-documents are read once per group: what a task holds does not grow with the benchmark.
+The benchmark is indexed in groups of at most ``GROUP_SHINGLES`` shingles. Documents
+are read once per group, and a group's result is written and its index released before
+the next group's is made: what the driver and a task hold does not grow with the benchmark.
 """
 
 from __future__ import annotations
@@ -25,6 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from .common import removed, scratch, written
 from .shingles import SHINGLE, overlap, shingle_hashes, word_hashes
 
 THRESHOLD = 0.8
@@ -140,6 +142,43 @@ class Index:
         return sorted([*out, *((self.ids[i], start, w + size - 1, s) for i, (s, start, w) in best.items())], key=_order)
 
 
+def groups(benchmark: DataFrame, group: int = GROUP_SHINGLES) -> list[DataFrame]:
+    """The items in parts of about ``group`` shingles; an item's part is by hash of its id and text."""
+    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), "text").filter("text IS NOT NULL")
+    weight = items.agg(F.sum(F.length("text"))).first()[0] or 0  # shingles are fewer than characters
+    n = -(-weight // group)
+    return [items.filter(F.pmod(F.xxhash64("item_id", "text"), F.lit(n)) == g) for g in range(n)]
+
+
+def indexed(part: DataFrame, threshold: float = THRESHOLD) -> Index:
+    return Index([tuple(r) for r in part.orderBy("item_id", "text").collect()], threshold)
+
+
+def matches(self, text: str | None) -> list[tuple[int | None, int, int, float]]:
+        """(item_id, first word, words, similarity) of the best, then first, window of every item that the text holds."""
+        words = word_hashes(text)
+        shingles = shingle_hashes(words)
+        out = self.brief(words)
+        mark = self.marks(shingles) if len(shingles) and len(self.known) else np.zeros(0, dtype=bool)
+        if not mark.any():
+            return sorted(out, key=_order)
+        total = np.concatenate([[0], np.cumsum(mark)])
+        best: dict[int, tuple[float, int, int]] = {}
+        for n in self.sizes:
+            w = min(n, len(shingles))  # a shorter text is one window
+            need = self.threshold * (n + w) / (1 + self.threshold)
+            if w < need - 1e-9 or total[-1] < need - 1e-9:
+                continue
+            starts = np.flatnonzero(total[w:] - total[:-w] >= need - 1e-9)
+            for start, print_ in zip(starts.tolist(), fingerprints(shingles, starts, w) if len(starts) else ()):
+                for i in self.near(n, print_).tolist():
+                    s = overlap(shingles[start : start + w], self.shingles[i])
+                    if s >= self.threshold and (i not in best or s > best[i][0]):
+                        best[i] = (s, start, w)
+        size = min(SHINGLE, len(words))
+        return sorted([*out, *((self.ids[i], start, w + size - 1, s) for i, (s, start, w) in best.items())], key=_order)
+
+
 def indexes(benchmark: DataFrame, threshold: float = THRESHOLD, group: int = GROUP_SHINGLES) -> Iterator[Index]:
     """The benchmark in groups, each fetched alone; an item's group is by hash of its id and text."""
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), "text").filter("text IS NOT NULL")
@@ -159,9 +198,9 @@ def matches(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD,
     """
     spark, schema = docs.sparkSession, "doc_id long, item_id long, start long, n_words long, similarity double"
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    out = spark.createDataFrame([], schema)
-    for index in indexes(benchmark, threshold, group):
-        sent = spark.sparkContext.broadcast(index)
+    out, parts = spark.createDataFrame([], schema), groups(benchmark, group)
+    for g, part in enumerate(parts):
+        sent = spark.sparkContext.broadcast(indexed(part, threshold))
 
         def run(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
             for batch in batches:
@@ -170,18 +209,30 @@ def matches(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD,
                     kinds = [pa.int64()] * 4 + [pa.float64()]
                     yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], names=["doc_id", "item_id", "start", "n_words", "similarity"])
 
-        out = out.union(docs.mapInArrow(run, schema))
+        found = docs.mapInArrow(run, schema)
+        if len(parts) == 1:
+            return found
+        out = out.union(written(found, f"{scratch(spark)}/matches-{g}"))
+        sent.destroy()
     return out
 
 
 def decontaminated(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, group: int = GROUP_SHINGLES) -> DataFrame:
-    """The rows of ``docs``, with all their columns, whose text holds no item."""
-    for index in indexes(benchmark, threshold, group):
-        sent = docs.sparkSession.sparkContext.broadcast(index)
+    """The rows of ``docs``, with all their columns, whose text holds no item. Null, empty and wordless texts hold none; repeated rows are judged each."""
+    spark, parts, before = docs.sparkSession, groups(benchmark, group), None
+    for part in parts:
+        sent = spark.sparkContext.broadcast(indexed(part, threshold))
 
         def run(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
             for batch in batches:
                 yield batch.filter(pa.array([not sent.value.matches(t) for t in batch.column("text").to_pylist()], pa.bool_()))
 
         docs = docs.mapInArrow(run, T.StructType(docs.schema.fields))
+        if len(parts) > 1:
+            path = f"{scratch(spark)}/kept"
+            docs = written(docs, path)
+            sent.destroy()
+            if before:
+                removed(spark, before)
+            before = path
     return docs
