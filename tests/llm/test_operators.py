@@ -182,3 +182,24 @@ def test_an_unclosed_head_ends_where_the_body_begins(body):
 
 def test_hidden_text_stays_hidden():
     assert blocks(f"<div hidden><main><h1>No</h1><p>{prose(1, 60)}</p></main></div><p>{prose(2, 60)}</p><div class='cookie-banner'><p>{prose(3, 20)}</p></div>") == [prose(2, 60)]
+
+
+def test_hot_keys_take_the_other_way_with_the_same_classes(spark, monkeypatch):
+    monkeypatch.setattr(near_dup, "_hot", lambda rows: 3)
+    docs = [*strays(60), *((1000 + i, prose(3, 60)) for i in range(20)), *((2000 + i, None) for i in range(5))]
+    got = near_dup.near_duplicates(spark.createDataFrame(docs, "doc_id long, text string"))
+    assert {r.doc_id: r.class_id for r in got.collect()} == brute_classes(docs)
+
+
+def test_a_repeated_id_with_several_texts_loses_none(spark):
+    a, b = prose(11, 40), prose(12, 40)
+    rows = [(3, a), (5, a), (5, b), (7, b), (7, b), (8, ""), (8, a)]
+    kept = near_dup.one_per_class(spark.createDataFrame([(*r, "x") for r in rows], "doc_id long, text string, digest string"))
+    assert sorted((r.doc_id, r.text) for r in kept.collect()) == sorted([(3, a), (5, b), (8, "")])
+
+
+def test_near_duplicates_of_very_long_texts(spark):
+    long = prose(21, 60_000)
+    docs = [(1, long), (2, long + " and one more word"), (3, prose(22, 60_000)), (4, "x" * (1 << 20)), (5, "x " * (1 << 18)), (6, "x " * (1 << 18) + "y")]
+    got = near_dup.near_duplicates(spark.createDataFrame(docs, "doc_id long, text string"))
+    assert {r.doc_id: r.class_id for r in got.collect()} == {1: 1, 2: 1, 3: 3, 4: 4, 5: 5, 6: 5}

@@ -38,10 +38,12 @@ def written(df: DataFrame, path: str) -> DataFrame:
 
 
 def removed(spark: SparkSession, path: str) -> None:
-    """Delete a scratch table that nothing reads any more."""
+    """Delete scratch tables that nothing reads any more; ``path`` may be a pattern."""
     jvm = spark.sparkContext._jvm
     where = jvm.org.apache.hadoop.fs.Path(path)
-    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+    system = where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    for found in system.globStatus(where) or []:
+        system.delete(found.getPath(), True)
 
 
 def map_rows(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], pa.RecordBatch]], schema: str) -> DataFrame:

@@ -5,19 +5,24 @@ the unit steps of (0, w]; dyadic intervals of these steps each carry a Poisson
 process whose points have an arrival time, a signature component and a step, and
 count if the step is within the weight. A component keeps its earliest point, so
 two documents agree in a component with the probability of their weighted Jaccard
-similarity. Bands of components are buckets. Documents of the same words are one node.
-
-Links are found without listing the pairs of a bucket. First every member is
-compared with the leaders of its buckets (a few orders, so a document meets
-several), and what is linked becomes components. Where a bucket still holds
-several components, its members are compared with its hubs, the members of most
-links. What is still apart are strays outside a bucket's main component; only
-these are compared with the members of other components, and a pair leaves the
-join once, in the first bucket that it shares, and only if sizes and parity bits
-allow a link. Parity bits tell which bins hold
-an odd number of shingles, so bits that differ never outnumber shingles that
-differ: the filter drops no link. Pairs are verified exactly on their multisets;
-every component is a class.
+similarity. Bands of components are buckets. Documents of the same words are one
+node, known by the digest of these words.
+
+Links are found without listing the pairs of a bucket, and what components tell
+is not verified again. First every member is compared with the leader that it
+shares most buckets with, then, where components differ, with the other leaders
+of its buckets (a few orders, so a document meets several). Where a bucket still
+holds several components, its members are compared with its hubs, the members of
+most links. What is still apart are strays outside a bucket's main component;
+only these are compared with the members of other components, and a pair leaves
+the join once, in the first bucket that it shares, and only if sizes and parity
+bits allow a link. Parity bits tell which bins hold an odd number of shingles, so
+bits that differ never outnumber shingles that differ: the filter drops no link.
+Pairs are verified exactly on their multisets; every component is a class.
+
+Keys that many rows share (a digest, bucket, class or leader) are not gathered in
+one task: their rows stay where they are and meet the key's one row by broadcast,
+of which there are at most ``HOT_KEYS``, or are dealt with copies of the leader's text.
 """
 
 from __future__ import annotations
@@ -40,6 +45,7 @@ HELD = 8_000_000  # characters of texts whose shingles a verifying task keeps; t
 ORDERS = 4  # orders in which buckets choose their leaders
 HUBS = 8  # hubs a bucket names
 PARITY_WORDS = 16  # 64-bit words of parity bits
+HOT_KEYS, FEW_ROWS = 1000, 256  # a key is hot with over a 1000th of the rows, and with over 256
 _K, _T = np.uint64(0xD1B54A32D192ED03), np.uint64(0x8CB92BA72F3D8DD7)
 
 
@@ -97,6 +103,10 @@ def parity_bits(shingles: np.ndarray, words: int = PARITY_WORDS) -> np.ndarray:
     return np.packbits(odd.astype(bool)).view(np.int64)
 
 
+def digest(words: np.ndarray) -> bytes | None:
+    return xxhash.xxh128_digest(words.tobytes()) if len(words) else None
+
+
 def sketches(docs: DataFrame) -> DataFrame:
     """doc_id, digest of the words (null without a word), band keys, number of shingles, parity bits."""
 
@@ -107,7 +117,7 @@ def sketches(docs: DataFrame) -> DataFrame:
                 words = word_hashes(text)
                 if len(words):
                     shingles = shingle_hashes(words)
-                    rows.append((xxhash.xxh128_digest(words.tobytes()), band_keys(signature(shingles)).tolist(), len(shingles), parity_bits(shingles).tolist()))
+                    rows.append((digest(words), band_keys(signature(shingles)).tolist(), len(shingles), parity_bits(shingles).tolist()))
                 else:
                     rows.append((None, None, 0, None))
             cols = list(zip(*rows)) or [(), (), (), ()]
@@ -116,35 +126,71 @@ def sketches(docs: DataFrame) -> DataFrame:
     return docs.mapInArrow(run, "doc_id long, digest binary, bands array<long>, size long, bits array<long>")
 
 
-def _verified(pairs: DataFrame, docs: DataFrame, threshold: float) -> DataFrame:
-    """``pairs`` (a, b) with their exact similarity, where it reaches the threshold."""
+def _hot(rows: int) -> int:
+    """Rows beyond which a key is hot: no more than ``HOT_KEYS`` keys can be."""
+    return max(FEW_ROWS, rows // HOT_KEYS)
+
+
+def _joined(big: DataFrame, small: DataFrame, keys: list[str], rows: int) -> DataFrame:
+    """``big``, of ``rows`` rows, with the one row of ``small`` for its keys; ``small`` counts in ``n`` the rows of ``big`` that have them."""
+    limit = _hot(rows)
+    if limit >= rows:  # no key can be hot
+        return big.join(small.drop("n"), keys)
+    hot, cold = small.filter(F.col("n") > limit).drop("n"), small.filter(F.col("n") <= limit).drop("n")
+    rest = big.join(F.broadcast(hot.select(*keys)), keys, "left_anti")
+    return big.join(F.broadcast(hot), keys).unionByName(rest.join(cold, keys))
+
+
+def _verified(pairs: DataFrame, docs: DataFrame, threshold: float, path: str) -> DataFrame:
+    """The links among ``pairs`` (a, b, doc_a, doc_b): those whose exact similarity reaches the threshold, as a table (a, b).
+
+    Many pairs may share b: its text is dealt in as many copies as its pairs need.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        kept: dict[tuple[int, str], np.ndarray] = {}
+        kept: dict[bytes, np.ndarray | None] = {}
         room = HELD
 
-        def hashed(key: int, text: str) -> np.ndarray:
+        def hashed(node: bytes, text: str) -> np.ndarray | None:
+            """None where the text is another one of a repeated doc_id."""
             nonlocal room
-            if (key, text) not in kept:
+            if kept.get(node) is None:
                 if room < 0:
                     kept.clear()
                     room = HELD
-                kept[key, text] = shingle_hashes(word_hashes(text))
+                words = word_hashes(text)
+                if digest(words) != node:
+                    return None
+                kept[node] = shingle_hashes(words)
                 room -= len(text)
-            return kept[key, text]
+            return kept[node]
 
         for batch in batches:
             out = []
             for a, b, ta, tb in zip(*(batch.column(c).to_pylist() for c in ("a", "b", "text_a", "text_b"))):
-                s = overlap(hashed(a, ta), hashed(b, tb))
-                if s >= threshold:
-                    out.append((a, b, s))
+                x, y = hashed(a, ta), hashed(b, tb)
+                if x is not None and y is not None and overlap(x, y) >= threshold:
+                    out.append((a, b))
             if out:
-                cols = list(zip(*out))
-                yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.float64())], names=["a", "b", "similarity"])
+                yield pa.RecordBatch.from_arrays([pa.array(c, pa.binary()) for c in zip(*out)], names=["a", "b"])
 
-    wide = pairs.join(docs.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b")), "b").join(docs.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a")), "a")
-    return wide.select("a", "b", "text_a", "text_b").mapInArrow(run, "a long, b long, similarity double")
+    spark = docs.sparkSession
+    rows = pairs.count()
+    if not rows:
+        return written(spark.createDataFrame([], "a binary, b binary"), path)
+    limit = _hot(rows)
+    ids = written(pairs.select(F.col("doc_a").alias("doc_id")).union(pairs.select("doc_b")).distinct(), f"{path}-ids")
+    crowd = pairs.groupBy("doc_b").agg(F.count("*").alias("n")).filter(F.col("n") > limit)
+    crowd = F.broadcast(written(crowd.select("doc_b", F.ceil(F.col("n") / limit).cast("int").alias("copies")), f"{path}-crowd"))
+    texts = docs.join(ids, "doc_id", "left_semi")
+    left = pairs.join(crowd, "doc_b", "left").withColumn("copy", F.pmod(F.xxhash64("a"), F.coalesce("copies", F.lit(1)).cast("long")).cast("int")).drop("copies")
+    right = texts.select(F.col("doc_id").alias("doc_b"), F.col("text").alias("text_b")).join(crowd, "doc_b", "left")
+    right = right.select("doc_b", "text_b", F.explode(F.sequence(F.lit(0), F.coalesce("copies", F.lit(1)) - 1)).alias("copy"))
+    wide = left.join(texts.select(F.col("doc_id").alias("doc_a"), F.col("text").alias("text_a")), "doc_a").join(right, ["doc_b", "copy"])
+    links = written(wide.select("a", "b", "text_a", "text_b").mapInArrow(run, "a binary, b binary"), path)
+    for x in ("ids", "crowd"):
+        removed(spark, f"{path}-{x}")
+    return links
 
 
 def _can(a: str, b: str, threshold: float) -> Column:
@@ -158,14 +204,6 @@ def _bits_can(threshold: float) -> Column:
     return apart <= (F.col("na") + F.col("nb")) * F.lit((1 - threshold) / (1 + threshold) + 1e-9)
 
 
-def _torn(members: DataFrame, roots: DataFrame, path: str) -> DataFrame:
-    """Members, with ``root`` and the bucket's ``main`` root, of the buckets that hold several components."""
-    placed = members.select("band", "key", "doc", "size").join(roots.withColumnRenamed("node", "doc"), "doc", "left").withColumn("root", F.coalesce("root", "doc"))
-    held = placed.groupBy("band", "key", "root").agg(F.count("*").alias("n"))
-    main = held.groupBy("band", "key").agg(F.max(F.struct("n", "root")).alias("top"), F.count("*").alias("parts")).filter("parts > 1").select("band", "key", F.col("top.root").alias("main"))
-    return written(placed.join(main, ["band", "key"]), path)
-
-
 def components(edges: DataFrame, base: str) -> DataFrame:
     """(node, root): the least node of every connected component, for the nodes of ``edges`` (a, b).
 
@@ -176,76 +214,157 @@ def components(edges: DataFrame, base: str) -> DataFrame:
     now = written(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).filter("u <> v").distinct(), f"{base}-0")
     while True:
         mark = tuple(now.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
-        if mark == last:
+        if mark == last or not mark[0]:
+            if before:
+                removed(spark, before)
             return now.select(F.col("u").alias("node"), F.col("v").alias("root")).union(now.select("v", "v").distinct())
-        last = mark
+        last, rows = mark, mark[0]
         both = now.union(now.select("v", "u"))
-        least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.join(least, "u").filter("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
-        least = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(least, "u").filter("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).union(least).distinct()
+        least = both.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n")).select("u", F.least("u", "m").alias("m"), "n")
+        large = _joined(both, least, ["u"], 2 * rows).filter("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
+        least = large.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n"))
+        small = _joined(large, least, ["u"], 2 * rows).filter("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).union(least.select("u", "m")).distinct()
         step += 1
         if before:
             removed(spark, before)
         before, now = f"{base}-{step - 1}", written(small, f"{base}-{step}")
 
 
+def _rooted(df: DataFrame, roots: DataFrame, node: str, root: str) -> DataFrame:
+    """``df`` with the root of its node, which is the node itself where no link is known."""
+    known = roots.select(F.col("node").alias(node), F.col("root").alias(root))
+    return df.join(known, node, "left").withColumn(root, F.coalesce(root, node))
+
+
+def _grown(roots: DataFrame, links: DataFrame, path: str) -> DataFrame:
+    """``roots`` after more links: components of the components."""
+    spark = links.sparkSession
+    if links.isEmpty():
+        return roots
+    ends = _rooted(_rooted(links, roots, "a", "ra"), roots, "b", "rb").select(F.col("ra").alias("a"), F.col("rb").alias("b")).filter("a <> b")
+    top = components(ends, f"{path}-star").withColumnRenamed("root", "top")
+    counts = roots.groupBy("root").agg(F.count("*").alias("n"))
+    tops = counts.join(top.withColumnRenamed("node", "root"), "root", "left").select("root", F.coalesce("top", "root").alias("top"), "n")
+    old = _joined(roots, tops, ["root"], roots.count()).select("node", F.col("top").alias("root"))
+    new = top.join(roots.select("node"), "node", "left_anti").select("node", F.col("top").alias("root"))
+    out = written(old.union(new), path)
+    removed(spark, f"{path}-star-*")
+    return out
+
+
+def _torn(members: DataFrame, roots: DataFrame, rows: int, path: str) -> DataFrame:
+    """Members, with ``root`` and the bucket's ``main`` root, of the buckets that hold several components."""
+    placed = _rooted(members.select("band", "key", "node", "doc", "size"), roots, "node", "root")
+    held = placed.groupBy("band", "key", "root").agg(F.count("*").alias("n"))
+    main = held.groupBy("band", "key").agg(F.max(F.struct("n", "root")).alias("top"), F.count("*").alias("parts"), F.sum("n").alias("n")).filter("parts > 1").select("band", "key", F.col("top.root").alias("main"), "n")
+    return written(_joined(placed, main, ["band", "key"], rows), path)
+
+
+def _classed(docs: DataFrame, threshold: float, base: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Tables: sketches of ``docs``, nodes with ``n`` (their rows), and the roots of linked nodes."""
+    known = written(sketches(docs), f"{base}/sketches")
+    # one node per text, fetched by its least id
+    nodes = written(known.filter("digest IS NOT NULL").groupBy(F.col("digest").alias("node")).agg(F.min("doc_id").alias("doc"), F.first("bands").alias("bands"), F.first("size").alias("size"), F.first("bits").alias("bits"), F.count("*").alias("n")), f"{base}/nodes")
+    filed = nodes.select("node", "doc", "size", F.posexplode("bands").alias("band", "key"))
+    order = F.xxhash64(F.col("node"), F.pmod("band", F.lit(ORDERS)))
+    lead = filed.groupBy("band", "key").agg(F.min(F.struct(order.alias("h"), "node", "doc", "size")).alias("lead"), F.count("*").alias("n")).filter("n > 1")
+    lead = written(lead.select("band", "key", F.col("lead.node").alias("lead"), F.col("lead.doc").alias("lead_doc"), F.col("lead.size").alias("lead_size"), "n"), f"{base}/leads")
+    members = written(_joined(filed, lead, ["band", "key"], nodes.count() * BANDS), f"{base}/members")
+    rows = members.count()
+    met = members.filter("node <> lead").filter(_can("size", "lead_size", threshold)).groupBy("node", "lead").agg(F.first("doc").alias("doc"), F.first("lead_doc").alias("lead_doc"), F.count("*").alias("shared"))
+    tried = written(met.select(F.col("node").alias("a"), F.col("lead").alias("b"), F.col("doc").alias("doc_a"), F.col("lead_doc").alias("doc_b"), "shared"), f"{base}/tried")
+    # the leader that shares most buckets, then the others, if still apart
+    best = written(tried.groupBy("a", "doc_a").agg(F.max(F.struct("shared", "b", "doc_b")).alias("x")).select("a", F.col("x.b").alias("b"), "doc_a", F.col("x.doc_b").alias("doc_b")), f"{base}/best")
+    links = _verified(best, docs, threshold, f"{base}/links-best")
+    roots = written(components(links, f"{base}/star"), f"{base}/roots-best")
+    others = _rooted(_rooted(tried.join(best, ["a", "b"], "left_anti"), roots, "a", "ra"), roots, "b", "rb").filter("ra <> rb").select("a", "b", "doc_a", "doc_b")
+    more = _verified(written(others, f"{base}/others"), docs, threshold, f"{base}/links-others")
+    roots, links = _grown(roots, more, f"{base}/roots-others"), links.union(more)
+    # buckets that still hold several components: their members against the hubs
+    degree = links.select(F.col("a").alias("node")).union(links.select("b")).groupBy("node").agg(F.count("*").alias("degree"))
+    torn = _torn(members, roots, rows, f"{base}/torn").join(degree, "node", "left")
+    hub = F.max(F.struct(F.coalesce("degree", F.lit(0)).alias("degree"), F.col("node").alias("hub"), F.col("root").alias("hub_root"), F.col("size").alias("hub_size"), F.col("doc").alias("hub_doc")))
+    hubs = torn.groupBy("band", "key", F.pmod(F.xxhash64("node"), F.lit(HUBS)).alias("slice")).agg(hub.alias("h"), F.count("*").alias("n"))
+    # one row per bucket with all its hubs, so that a member meets them by one row
+    hubs = hubs.groupBy("band", "key").agg(F.collect_list(F.struct("h.hub", "h.hub_root", "h.hub_size", "h.hub_doc")).alias("hubs"), F.sum("n").alias("n"))
+    faced = _joined(torn.select("band", "key", "node", "doc", "size", "root"), hubs, ["band", "key"], rows).select("node", "doc", "size", "root", F.explode("hubs").alias("h")).select("node", "doc", "size", "root", "h.*")
+    faced = faced.filter(F.expr("root <> hub_root") & _can("size", "hub_size", threshold)).select(F.col("node").alias("a"), F.col("hub").alias("b"), F.col("doc").alias("doc_a"), F.col("hub_doc").alias("doc_b")).distinct()
+    seen = written(faced.join(tried, ["a", "b"], "left_anti"), f"{base}/met")
+    roots = _grown(roots, _verified(seen, docs, threshold, f"{base}/links-hubs"), f"{base}/roots-hubs")
+    # what is still apart: strays against the members of other components
+    rest = written(_torn(members, roots, rows, f"{base}/apart").join(nodes.select("node", "bits", "bands"), "node").withColumn("earlier", F.expr("slice(bands, 1, band)")).drop("bands"), f"{base}/rest")
+    left = rest.filter("root <> main").select("band", "key", F.col("node").alias("a"), F.col("doc").alias("doc_a"), F.col("root").alias("ra"), F.col("size").alias("na"), F.col("bits").alias("ba"), F.col("earlier").alias("ea"))
+    right = rest.select("band", "key", "main", F.col("node").alias("b"), F.col("doc").alias("doc_b"), F.col("root").alias("rb"), F.col("size").alias("nb"), F.col("bits").alias("bb"), F.col("earlier").alias("eb"))
+    across = left.join(right, ["band", "key"]).filter(F.expr("ra <> rb AND (rb = main OR a < b)") & _can("na", "nb", threshold) & _bits_can(threshold) & ~F.arrays_overlap("ea", "eb"))
+    done = tried.select("a", "b").union(seen.select("a", "b"))
+    done = done.union(done.select("b", "a"))
+    across = written(across.select("a", "b", "doc_a", "doc_b").distinct().join(done, ["a", "b"], "left_anti"), f"{base}/across")
+    return known, nodes, _grown(roots, _verified(across, docs, threshold, f"{base}/links-across"), f"{base}/roots")
+
+
+def _rows_classed(known: DataFrame, nodes: DataFrame, roots: DataFrame, rows: DataFrame) -> DataFrame:
+    """``rows`` (doc_id, digest) with the root of their text."""
+    placed = _rooted(nodes.select("node", "n"), roots, "node", "root").select(F.col("node").alias("digest"), "root", "n")
+    return _joined(rows, placed, ["digest"], known.count())
+
+
+def _with_ids(docs: DataFrame) -> DataFrame:
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("doc_id IS NOT NULL")
+
+
 def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """doc_id, class_id (the least doc_id of its class) and class_size per document; ``docs`` has doc_id and text, other columns are ignored.
 
     Null and empty texts, and texts without a word, are classes of their own. Texts
     that differ in case, punctuation or spacing alone are the same. Of repeated
-    doc_ids there is one row, classed by the least text. A null doc_id is left out.
+    doc_ids there is one row, classed by the text of least digest; their other texts
+    still link. Rows without a doc_id are left out, as there is no id to report. No rows give no rows.
     """
     spark = docs.sparkSession
-    base = scratch(spark)
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("doc_id IS NOT NULL")
-    known = written(sketches(docs), f"{base}/sketches")
-    # one node per text: the least id
-    nodes = written(known.filter("digest IS NOT NULL").groupBy("digest").agg(F.min("doc_id").alias("doc"), F.first("bands").alias("bands"), F.first("size").alias("size"), F.first("bits").alias("bits")), f"{base}/nodes")
-    filed = nodes.select("doc", "size", F.posexplode("bands").alias("band", "key"))
-    order = F.xxhash64(F.col("doc"), F.pmod("band", F.lit(ORDERS)))
-    lead = filed.groupBy("band", "key").agg(F.min(F.struct(order.alias("h"), "doc", "size")).alias("lead"), F.count("*").alias("n")).filter("n > 1")
-    members = written(filed.join(lead.select("band", "key", F.col("lead.doc").alias("lead"), F.col("lead.size").alias("lead_size")), ["band", "key"]), f"{base}/members")
-    pair = (F.least("doc", "lead").alias("a"), F.greatest("doc", "lead").alias("b"))
-    tried = written(members.filter("doc <> lead").filter(_can("size", "lead_size", threshold)).select(*pair).distinct(), f"{base}/tried")
-    links = written(_verified(tried, docs, threshold), f"{base}/links")
-    roots = written(components(links, f"{base}/star"), f"{base}/roots")
-    # buckets that still hold several components: their members against the hubs
-    degree = links.select("a").union(links.select("b")).groupBy(F.col("a").alias("doc")).agg(F.count("*").alias("degree"))
-    torn = _torn(members, roots, f"{base}/torn").join(degree, "doc", "left")
-    hub = F.max(F.struct(F.coalesce("degree", F.lit(0)).alias("degree"), F.col("doc").alias("hub"), F.col("root").alias("hub_root"), F.col("size").alias("hub_size")))
-    hubs = torn.groupBy("band", "key", F.pmod(F.xxhash64("doc"), F.lit(HUBS)).alias("slice")).agg(hub.alias("h")).select("band", "key", "h.hub", "h.hub_root", "h.hub_size")
-    met = torn.join(hubs, ["band", "key"]).filter(F.expr("root <> hub_root") & _can("size", "hub_size", threshold))
-    seen = written(met.select(F.least("doc", "hub").alias("a"), F.greatest("doc", "hub").alias("b")).distinct().join(tried, ["a", "b"], "left_anti"), f"{base}/met")
-    links = links.union(written(_verified(seen, docs, threshold), f"{base}/hub-links"))
-    roots = written(components(links, f"{base}/star-hubs"), f"{base}/hub-roots")
-    # what is still apart: strays against the members of other components
-    rest = written(_torn(members, roots, f"{base}/apart").join(nodes.select("doc", "bits", "bands"), "doc").withColumn("earlier", F.expr("slice(bands, 1, band)")).drop("bands"), f"{base}/rest")
-    left = rest.filter("root <> main").select("band", "key", F.col("doc").alias("a"), F.col("root").alias("ra"), F.col("size").alias("na"), F.col("bits").alias("ba"), F.col("earlier").alias("ea"))
-    right = rest.select("band", "key", "main", F.col("doc").alias("b"), F.col("root").alias("rb"), F.col("size").alias("nb"), F.col("bits").alias("bb"), F.col("earlier").alias("eb"))
-    across = left.join(right, ["band", "key"]).filter(F.expr("ra <> rb AND (rb = main OR a < b)") & _can("na", "nb", threshold) & _bits_can(threshold) & ~F.arrays_overlap("ea", "eb"))
-    across = across.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct().join(tried.union(seen), ["a", "b"], "left_anti")
-    more = written(_verified(written(across, f"{base}/across"), docs, threshold), f"{base}/more")
-    if not more.isEmpty():
-        roots = written(components(links.union(more), f"{base}/star2"), f"{base}/roots2")
-    classed = nodes.select("digest", "doc").join(roots.withColumnRenamed("node", "doc"), "doc", "left").select("digest", F.coalesce("root", "doc").alias("class_id"))
-    one = known.groupBy("doc_id").agg(F.min("digest").alias("digest"))
-    out = one.join(classed, "digest", "left").select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"))
-    sizes = out.groupBy("class_id").agg(F.count("*").alias("class_size"))
-    return out.join(sizes, "class_id").select("doc_id", "class_id", "class_size")
+    base, final = scratch(spark), scratch(spark)
+    known, nodes, roots = _classed(_with_ids(docs), threshold, base)
+    one = written(known.groupBy("doc_id").agg(F.min("digest").alias("digest")), f"{base}/one")
+    placed = written(_rows_classed(known, nodes, roots, one.filter("digest IS NOT NULL")).select("doc_id", "root"), f"{base}/placed")
+    sizes = placed.groupBy("root").agg(F.min("doc_id").alias("class_id"), F.count("*").alias("class_size"))
+    out = _joined(placed, sizes.withColumn("n", F.col("class_size")), ["root"], placed.count()).select("doc_id", "class_id", "class_size")
+    alone = one.filter("digest IS NULL").select("doc_id", F.col("doc_id").alias("class_id"), F.lit(1).cast("long").alias("class_size"))
+    out = written(out.union(alone), final)
+    removed(spark, base)
+    return out
 
 
 def one_per_class(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
-    """The rows of ``docs``, with all their columns, of one document per class: that of the least doc_id.
+    """The rows of ``docs``, with all their columns, of one text per class: that of the least doc_id (of one id's texts, the least digest).
 
-    Rows without a doc_id stay. Of rows that repeat both id and text one stays.
+    Null, empty and wordless texts are classes of their own, and rows without a
+    doc_id stay. Of rows that repeat both id and text one stays; an id with several
+    texts keeps those that are the first of their classes. No rows give no rows.
     """
-    spark = docs.sparkSession
-    names = docs.columns
-    kept = near_duplicates(docs, threshold).filter("doc_id = class_id").select("doc_id")
-    again = written(docs.filter("doc_id IS NOT NULL").groupBy("doc_id").count().filter("count > 1").select("doc_id"), f"{scratch(spark)}/again")
-    found = docs.join(kept, "doc_id", "left_semi").select(*names)
-    single = found.join(again, "doc_id", "left_anti").select(*names)
-    repeated = found.join(again, "doc_id", "left_semi").select(*names).dropDuplicates(["doc_id", "text"])
-    return single.union(repeated).union(docs.filter("doc_id IS NULL").select(*names))
+    spark, names = docs.sparkSession, docs.columns
+    base, final = scratch(spark), scratch(spark)
+    known, nodes, roots = _classed(_with_ids(docs), threshold, base)
+    rows = known.select("doc_id", "digest")
+    placed = _rows_classed(known, nodes, roots, rows.filter("digest IS NOT NULL"))
+    kept = placed.groupBy("root").agg(F.min(F.struct("doc_id", "digest")).alias("x")).select("x.doc_id", "x.digest").union(rows.filter("digest IS NULL"))
+    kept = written(kept, f"{final}/kept")
+    again = written(known.groupBy("doc_id").agg(F.count("*").alias("n")).filter("n > 1").select("doc_id"), f"{final}/again")
+    removed(spark, base)
+    found = docs.join(kept.select("doc_id").distinct(), docs["doc_id"].cast("long") == kept["doc_id"], "left_semi").select(*names)
+    single = found.join(again, found["doc_id"].cast("long") == again["doc_id"], "left_anti").select(*names)
+    # rows of repeated ids: only those of the kept texts
+    mine = {"_id": F.col("doc_id").cast("long"), "_text": F.col("text")}
+    several = found.join(again, found["doc_id"].cast("long") == again["doc_id"], "left_semi").select(*names)
+    texts = several.select(*(x.alias(c) for c, x in mine.items())).distinct()
+    right = _digested(texts).join(kept.select(F.col("doc_id").alias("_id"), F.col("digest").alias("_digest")), "_id").filter(F.expr("_found <=> _digest")).select("_id", "_text").distinct()
+    several = several.dropDuplicates(["doc_id", "text"]).join(right, (F.col("doc_id").cast("long") == F.col("_id")) & F.col("text").eqNullSafe(F.col("_text")), "left_semi").select(*names)
+    return single.union(several).union(docs.filter("doc_id IS NULL").select(*names))
+
+
+def _digested(texts: DataFrame) -> DataFrame:
+    """``texts`` (_id, _text) with ``_found``, the digest of the words."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([digest(word_hashes(t)) for t in batch.column("_text").to_pylist()], pa.binary())], names=["_id", "_text", "_found"])
+
+    return texts.mapInArrow(run, "_id long, _text string, _found binary")
