@@ -8,12 +8,11 @@ two documents agree in a component with the probability of their weighted Jaccar
 similarity. Bands of components are buckets. Documents of the same words are one
 node, known by the digest of these words.
 
-Links are found without listing the pairs of a bucket, and what components tell
-is not verified again. First every member is compared with the leader that it
-shares most buckets with, then, where components differ, with the other leaders
-of its buckets (a few orders, so a document meets several). Where a bucket still
-holds several components, its members are compared with its hubs, the members of
-most links. What is still apart are strays outside a bucket's main component;
+Links are found without listing the pairs of a bucket. First every member is
+compared with the leaders of its buckets (a few orders, so a document meets
+several), and what is linked becomes components. Where a bucket still holds
+several components, its members are compared with its hubs, the members of most
+links. What is still apart are strays outside a bucket's main component;
 only these are compared with the members of other components, and a pair leaves
 the join once, in the first bucket that it shares, and only if sizes and parity
 bits allow a link. Parity bits tell which bins hold an odd number of shingles, so
@@ -182,13 +181,13 @@ def _verified(pairs: DataFrame, docs: DataFrame, threshold: float, path: str) ->
     ids = written(pairs.select(F.col("doc_a").alias("doc_id")).union(pairs.select("doc_b")).distinct(), f"{path}-ids")
     crowd = pairs.groupBy("doc_b").agg(F.count("*").alias("n")).filter(F.col("n") > limit)
     crowd = F.broadcast(written(crowd.select("doc_b", F.ceil(F.col("n") / limit).cast("int").alias("copies")), f"{path}-crowd"))
-    texts = docs.join(ids, "doc_id", "left_semi")
+    texts = written(docs.join(ids, "doc_id", "left_semi"), f"{path}-texts")
     left = pairs.join(crowd, "doc_b", "left").withColumn("copy", F.pmod(F.xxhash64("a"), F.coalesce("copies", F.lit(1)).cast("long")).cast("int")).drop("copies")
     right = texts.select(F.col("doc_id").alias("doc_b"), F.col("text").alias("text_b")).join(crowd, "doc_b", "left")
     right = right.select("doc_b", "text_b", F.explode(F.sequence(F.lit(0), F.coalesce("copies", F.lit(1)) - 1)).alias("copy"))
     wide = left.join(texts.select(F.col("doc_id").alias("doc_a"), F.col("text").alias("text_a")), "doc_a").join(right, ["doc_b", "copy"])
     links = written(wide.select("a", "b", "text_a", "text_b").mapInArrow(run, "a binary, b binary"), path)
-    for x in ("ids", "crowd"):
+    for x in ("ids", "crowd", "texts"):
         removed(spark, f"{path}-{x}")
     return links
 
@@ -210,15 +209,16 @@ def components(edges: DataFrame, base: str) -> DataFrame:
     Alternating stars: every node's larger neighbours, then every node's smaller
     ones, are tied to the least node around it, until nothing moves. Each round is a written table.
     """
-    spark, step, last, before = edges.sparkSession, 0, None, None
+    spark, step, before = edges.sparkSession, 0, None
     now = written(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).filter("u <> v").distinct(), f"{base}-0")
     while True:
-        mark = tuple(now.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
-        if mark == last or not mark[0]:
+        # a node with several ties, or between others, still moves
+        sides = now.select(F.col("u").alias("x"), F.lit(1).alias("up"), F.lit(0).alias("down")).union(now.select("v", F.lit(0), F.lit(1)))
+        if sides.groupBy("x").agg(F.sum("up").alias("up"), F.sum("down").alias("down")).filter("up > 1 OR up > 0 AND down > 0").isEmpty():
             if before:
                 removed(spark, before)
             return now.select(F.col("u").alias("node"), F.col("v").alias("root")).union(now.select("v", "v").distinct())
-        last, rows = mark, mark[0]
+        rows = now.count()
         both = now.union(now.select("v", "u"))
         least = both.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n")).select("u", F.least("u", "m").alias("m"), "n")
         large = _joined(both, least, ["u"], 2 * rows).filter("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
@@ -271,15 +271,10 @@ def _classed(docs: DataFrame, threshold: float, base: str) -> tuple[DataFrame, D
     lead = written(lead.select("band", "key", F.col("lead.node").alias("lead"), F.col("lead.doc").alias("lead_doc"), F.col("lead.size").alias("lead_size"), "n"), f"{base}/leads")
     members = written(_joined(filed, lead, ["band", "key"], nodes.count() * BANDS), f"{base}/members")
     rows = members.count()
-    met = members.filter("node <> lead").filter(_can("size", "lead_size", threshold)).groupBy("node", "lead").agg(F.first("doc").alias("doc"), F.first("lead_doc").alias("lead_doc"), F.count("*").alias("shared"))
-    tried = written(met.select(F.col("node").alias("a"), F.col("lead").alias("b"), F.col("doc").alias("doc_a"), F.col("lead_doc").alias("doc_b"), "shared"), f"{base}/tried")
-    # the leader that shares most buckets, then the others, if still apart
-    best = written(tried.groupBy("a", "doc_a").agg(F.max(F.struct("shared", "b", "doc_b")).alias("x")).select("a", F.col("x.b").alias("b"), "doc_a", F.col("x.doc_b").alias("doc_b")), f"{base}/best")
-    links = _verified(best, docs, threshold, f"{base}/links-best")
-    roots = written(components(links, f"{base}/star"), f"{base}/roots-best")
-    others = _rooted(_rooted(tried.join(best, ["a", "b"], "left_anti"), roots, "a", "ra"), roots, "b", "rb").filter("ra <> rb").select("a", "b", "doc_a", "doc_b")
-    more = _verified(written(others, f"{base}/others"), docs, threshold, f"{base}/links-others")
-    roots, links = _grown(roots, more, f"{base}/roots-others"), links.union(more)
+    met = members.filter("node <> lead").filter(_can("size", "lead_size", threshold))
+    tried = written(met.select(F.col("node").alias("a"), F.col("lead").alias("b"), F.col("doc").alias("doc_a"), F.col("lead_doc").alias("doc_b")).distinct(), f"{base}/tried")
+    links = _verified(tried, docs, threshold, f"{base}/links")
+    roots = written(components(links, f"{base}/star"), f"{base}/leader-roots")
     # buckets that still hold several components: their members against the hubs
     degree = links.select(F.col("a").alias("node")).union(links.select("b")).groupBy("node").agg(F.count("*").alias("degree"))
     torn = _torn(members, roots, rows, f"{base}/torn").join(degree, "node", "left")
