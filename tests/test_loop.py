@@ -25,7 +25,7 @@ def test_all_routers_give_the_reference_fills(seed, k):
     _, w, c, hops = market(seed)
     want = fills(loop.rerank(loop.Book(w, c), hops, 500))
     for bands in (1, 4, 100):
-        for policy in ("fixed", "threshold", "proportional"):
+        for policy in ("fixed", "threshold", "proportional", "weighed"):
             assert fills(loop.routed(loop.Book(w, c), hops, 500, k, bands, policy)) == want
 
 
@@ -80,3 +80,14 @@ def test_edges():
     flat = [[7] * 1 for _ in w]
     same = [[10] for _ in w]
     assert fills(loop.routed(loop.Book(flat, same), hops, 90, 2, 5)) == fills(loop.rerank(loop.Book(flat, same), hops, 90))
+
+
+@pytest.mark.parametrize("options", [{"rule": "geometric"}, {"incidence": False}, {"lazy": False}, {"rule": "geometric", "policy": "weighed"}])
+def test_options_change_work_and_no_fill(options):
+    for seed in range(6):
+        _, w, c, hops = market(seed)
+        assert fills(loop.routed(loop.Book(w, c), hops, 500, 4, 6, **options)) == fills(loop.rerank(loop.Book(w, c), hops, 500))
+
+
+def test_bands_double():
+    assert loop.band_sizes(100, 8, 5, "geometric") == [8, 24, 56, 100] and loop.band_sizes(10, 4, 3, "rank") == [4, 8, 10]

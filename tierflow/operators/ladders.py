@@ -35,3 +35,14 @@ def front(levels: DataFrame, consumed: DataFrame | None = None) -> DataFrame:
         steps, taken = steps.join(consumed, "gid", "left"), F.coalesce("consumed", F.lit(0))
     live = steps.filter((F.col("cum") > taken) & (F.col("cum") - F.col("c") <= taken))
     return live.select("gid", "u", "v", "w", (F.col("cum") - taken).alias("residual"), "place")
+
+
+def skewed(levels: DataFrame, beta: float = 1.0) -> DataFrame:
+    """``levels`` with volumes that shrink along each ladder, by place to the power of ``beta``: liquidity near the front."""
+    steps = stepped(levels)
+    return steps.select("u", "v", "w", F.ceil(F.col("c") / F.pow(F.col("place").cast("double"), F.lit(beta))).cast("long").alias("c"), F.lit(1).cast("long").alias("n"))
+
+
+def front_of(steps: Column, consumed: Column) -> Column:
+    """The first step that ``consumed`` leaves volume in, of an array of structs with ``cum``; null if none does."""
+    return F.try_element_at(F.filter(steps, lambda x: x["cum"] > consumed), F.lit(1))

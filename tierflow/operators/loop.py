@@ -5,16 +5,20 @@ All keys are compared as (weight, route), so every variant gives the same fills.
 
 from __future__ import annotations
 
+import hashlib
 import heapq
 import math
 from collections.abc import Iterator
 
 import numpy as np
 
-from .sizing import next_k
+from .sizing import Controller
 
-DEAD = 1 << 60
-TOP = (DEAD << 1, DEAD)
+DEAD = 1 << 50  # of a ladder that ended, and of any route through it
+ID_BITS = 24  # a route's place among the candidates; key and place are one number, ordered by key, then place
+MOST_ROUTES = 1 << ID_BITS
+TOP = (1 << 63) - 1
+FEWEST = 64  # routes of a band where the hot set starts smaller and grows
 
 
 class Book:
@@ -44,8 +48,14 @@ class Book:
 
     def keys(self, hops: np.ndarray) -> np.ndarray:
         """Keys of routes; DEAD where a hop's ladder ended."""
-        fronts = self.front[hops]
-        return np.where((fronts == DEAD).any(axis=1), DEAD, np.where(fronts == DEAD, 0, fronts).sum(axis=1))
+        return self.keys_by_hop(hops.T)
+
+    def keys_by_hop(self, hops: np.ndarray) -> np.ndarray:
+        """The same for hops as rows."""
+        sums = self.front[hops[0]].copy()
+        for h in hops[1:]:
+            sums += self.front[h]
+        return np.where(sums >= DEAD >> 1, DEAD, sums)
 
 
 def ladders_of(hops: np.ndarray, sentinel: int) -> list[int]:
@@ -63,109 +73,150 @@ def rerank(book: Book, hops: np.ndarray, q: int) -> Iterator[tuple]:
         mine = ladders_of(hops[r], end)
         amount = min(q, *(book.left[g] for g in mine))
         step += 1
-        yield step, step, r, amount, int(keys[r]), n, n, n, 1
+        yield step, step, r, amount, int(keys[r]), n, n, n, 1, n
         book.take(mine, amount)
         q -= amount
 
 
-def routed(book: Book, hops: np.ndarray, q: int, k: int = 160, bands: int = 1, policy: str = "fixed", capped: bool = True) -> Iterator[tuple]:
-    """Fills (step, epoch, route, amount, key, k, admitted, priced, first of its epoch) from a hot set over weight-ordered bands.
-
-    One band is the two-set method. ``priced`` counts the candidates read for the epoch's hot set. ``capped=False``
-    stops reading at k live routes wherever they lie now, which is wrong with more than one band and kept for tests.
+def band_sizes(n: int, k: int, bands: int, rule: str) -> list[int]:
+    """Ends of the bands of n ranked candidates: equal counts of at least k, or counts that double from k on."""
+    if bands <= 1 or not n:
+        return [n]
+    if rule == "geometric":
+        ends, size = [], k
+        while not ends or ends[-1] < n:
+            ends.append(min(n, (ends[-1] if ends else 0) + size))
+            size = size * 2 if len(ends) < bands else n
+        return ends
+    size = max(k, -(-n // bands))
+    return [min(n, i + size) for i in range(0, n, size)]
+
+
+def routed(book: Book, hops: np.ndarray, q: int, k: int = 160, bands: int = 1, policy: str = "fixed", capped: bool = True, rule: str = "rank", incidence: bool = True, lazy: bool = True) -> Iterator[tuple]:
+    """Fills (step, epoch, route, amount, key, k, admitted, priced, first of its epoch, routes re-keyed) from a hot set over weight-ordered bands.
+
+    One band is the two-set method. ``priced`` counts the candidates read for the epoch's hot set. Bands are
+    slices of one ranking, and routes that left the hot set lie over them. ``capped=False`` stops reading at k
+    live routes wherever they lie now, which is wrong with more than one band and kept for tests. Without
+    ``incidence`` all hot routes are re-keyed after every fill, and without ``lazy`` their bottlenecks are kept
+    up to date too: the same fills with more work.
     """
     end, n = len(book.front) - 1, len(hops)
     if not n or q <= 0:
         return
-    keys = book.keys(hops)
-    order = np.lexsort((np.arange(n), keys))
-    order = order[keys[order] < DEAD]
-    size = max(k, -(-n // bands)) if bands > 1 else n
-    parts = [order[i : i + size] for i in range(0, len(order), size)]
-    tops = [(int(keys[p[-1]]), int(p[-1])) for p in parts[:-1]] + [TOP]
-    cold: list[list[int]] = [p.tolist() for p in parts] or [[]]
-    tops = tops[-len(cold) :]
-
-    def shelve(key: int, r: int) -> None:
-        lo, hi = 0, len(tops) - 1
-        while lo < hi:
-            mid = (lo + hi) // 2
-            lo, hi = (lo, mid) if (key, r) <= tops[mid] else (mid + 1, hi)
-        cold[lo].append(r)
-
+    if n > MOST_ROUTES:
+        raise ValueError(f"{n} candidates are too many for one task")
+    by_hop = np.ascontiguousarray(hops.T)
+    keys = book.keys_by_hop(by_hop)
+    ranks = np.sort(((keys << ID_BITS) + np.arange(n))[keys < DEAD])
+    order = ranks & (MOST_ROUTES - 1)
+    ends = band_sizes(len(order), k if policy == "fixed" else max(k, FEWEST), bands, rule)
+    starts = [0, *ends[:-1]]
+    tops = np.array([*(int(ranks[e - 1]) for e in ends[:-1]), TOP], dtype=np.int64)
+    edges = tops.tolist()
+    fresh = [True] * len(ends)  # the band's slice is still unread
+    over: list[list[np.ndarray]] = [[] for _ in ends]
+    single: list[list[int]] = [[] for _ in ends]
+    control = Controller(policy, k, n)
     step = epoch = 0
     while q > 0:
         # gather from the lowest bands until k routes lie below the edge of what was read
-        read, known, priced = [], np.empty(0, np.int64), 0
-        edge = TOP
-        for b, edge in enumerate(tops):
-            if cold[b]:
-                priced += len(cold[b])
-                read += cold[b]
-                cold[b] = []
-                at = np.array(read, dtype=np.int64)
-                known = book.keys(hops[at])
-                below = (known < edge[0]) | ((known == edge[0]) & (at <= edge[1])) | (not capped)
-                if int((below & (known < DEAD)).sum()) >= k:
+        read, known, priced, edge, below = np.empty(0, np.int64), np.empty(0, np.int64), 0, TOP, 0
+        for b, edge in enumerate(edges):
+            more = [order[starts[b] : ends[b]]] if fresh[b] else []
+            more += over[b]
+            if single[b]:
+                more.append(np.array(single[b], dtype=np.int64))
+            if more:
+                fresh[b], over[b], single[b] = False, [], []
+                at = np.concatenate(more)
+                priced += len(at)
+                now = book.keys_by_hop(by_hop[:, at])
+                read, known = np.concatenate([read, at]), np.concatenate([known, now])
+                alive = known < DEAD
+                read, known = read[alive], known[alive]
+                below = len(read) if not capped else int((((known << ID_BITS) + read) <= edge).sum())
+                if below >= control.k:
                     break
-        live = sorted((x, r) for x, r in zip(known.tolist(), read) if x < DEAD)
-        admitted = [x for x in live[:k] if x <= edge or not capped]
-        for x, r in live[len(admitted) :]:
-            shelve(x, r)
-        if not admitted:
+        live = np.sort((known << ID_BITS) + read)
+        admitted = live[: min(control.k, below)]
+        rest = live[len(admitted) :]
+        if len(rest):
+            place = np.searchsorted(tops, rest)
+            cuts = np.flatnonzero(np.diff(place)) + 1
+            for part, where in zip(np.split(rest & (MOST_ROUTES - 1), cuts), place[[0, *cuts.tolist()]].tolist()):
+                over[where].append(part)
+        if not len(admitted):
             return
-        bound = edge if capped and len(live) == len(admitted) else admitted[-1]  # the edge, where nothing below it waits
+        bound = edge if capped and below == len(admitted) else int(admitted[-1])  # the edge, where nothing below it waits
         epoch += 1
-        heap, hot = list(admitted), {r: x for x, r in admitted}
+        heap = admitted.tolist()
+        hot = {x & (MOST_ROUTES - 1): x for x in heap}
+        of = dict(zip(hot, by_hop[:, admitted & (MOST_ROUTES - 1)].T.tolist()))
         posts: dict[int, list[int]] = {}
-        for _, r in admitted:
-            for g in ladders_of(hops[r], end):
+        for r, mine in of.items():
+            for g in mine:
                 posts.setdefault(g, []).append(r)
+        room: dict[int, int] = {} if lazy else {r: min(book.left[g] for g in mine) for r, mine in of.items()}
         fills = 0
         while heap and q > 0:
-            x, r = heap[0]
+            x = heap[0]
+            r = x & (MOST_ROUTES - 1)
             if hot.get(r) != x:
                 heapq.heappop(heap)
                 continue
-            mine = ladders_of(hops[r], end)
-            amount = min(q, *(book.left[g] for g in mine))
+            mine = [g for g in of[r] if g != end]
+            amount = min(q, min(book.left[g] for g in mine) if lazy else room[r])
             step += 1
             fills += 1
-            yield step, epoch, r, amount, x, k, len(admitted), priced, int(fills == 1)
             q -= amount
             moved: dict[int, int] = {}
-            for g, rise in book.take(mine, amount).items():
-                for o in posts.get(g, ()):
-                    if o in hot:
-                        moved[o] = moved.get(o, 0) + rise
+            rises = book.take(mine, amount)
+            if incidence:
+                for g, rise in rises.items():
+                    for o in posts.get(g, ()):
+                        if o in hot:
+                            moved[o] = moved.get(o, 0) + rise
+            else:
+                moved = {o: sum(rises.get(g, 0) for g in of[o]) for o in hot}
             for o, rise in moved.items():
-                new = hot[o] + rise
+                if not rise:
+                    continue
                 if rise >= DEAD >> 1:
                     del hot[o]
-                elif (new, o) <= bound:
+                    continue
+                new = hot[o] + (rise << ID_BITS)
+                if new <= bound:
                     hot[o] = new
-                    heapq.heappush(heap, (new, o))
+                    heapq.heappush(heap, new)
                 else:
                     del hot[o]
-                    shelve(new, o)
-        if policy != "fixed":
-            k = next_k(policy, k, fills / len(admitted), n)
+                    single[int(np.searchsorted(tops, new))].append(o)
+            if not lazy:
+                room = {o: min(book.left[g] for g in of[o]) for o in hot}
+            yield step, epoch, r, amount, x >> ID_BITS, control.k, len(admitted), priced, int(fills == 1), len(moved)
+        control.ended(fills, len(admitted), priced if len(ends) == 1 else 0)
+
+
+def drawn(seed: int, step: int, n: int) -> int:
+    """A number below n from seed and step: the first eight hexadecimal digits of a digest, which SQL can take as well."""
+    return int(hashlib.md5(f"{seed}-{step}".encode()).hexdigest()[:8], 16) % n
 
 
 def sampled(book: Book, hops: np.ndarray, q: int, seed: int = 1) -> Iterator[tuple]:
     """A random live route for every fill."""
-    end, step, draw = len(book.front) - 1, 0, np.random.default_rng(seed)
+    end, step = len(book.front) - 1, 0
     live = np.arange(len(hops))
     while q > 0:
         keys = book.keys(hops[live])
         live, keys = live[keys < DEAD], keys[keys < DEAD]
         if not len(live):
             return
-        i = int(draw.integers(len(live)))
+        step += 1
+        i = drawn(seed, step, len(live))
         mine = ladders_of(hops[live[i]], end)
         amount = min(q, *(book.left[g] for g in mine))
-        step += 1
-        yield step, step, int(live[i]), amount, int(keys[i]), 1, 1, len(live), 1
+        yield step, step, int(live[i]), amount, int(keys[i]), 1, 1, len(live), 1, 0
         book.take(mine, amount)
         q -= amount
 
@@ -265,7 +316,7 @@ def searched(book: Book, graph: Graph, finder: str, s: int, t: int, hops: int, q
         key, _, ladders = found
         amount = min(q, *(book.left[g] for g in ladders))
         step += 1
-        yield step, step, number[ladders], amount, key, 1, 1, 0, 1
+        yield step, step, number[ladders], amount, key, 1, 1, 0, 1, 0
         book.take(list(ladders), amount)
         q -= amount
 

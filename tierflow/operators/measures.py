@@ -60,3 +60,33 @@ def output_ratio(fills: DataFrame, reference: str = "full_rerank") -> DataFrame:
     per = fills.groupBy("s", "t", "method").agg(F.sum("out").alias("x"), F.sum("amount").alias("executed"), F.count("*").alias("fills"))
     best = per.filter(F.col("method") == reference).select("s", "t", F.col("x").alias("reference"))
     return per.join(best, ["s", "t"]).select("s", "t", "method", "executed", "fills", F.round(100 * F.col("x") / F.col("reference"), 4).alias("ratio"))
+
+
+def k_trace(fills: DataFrame) -> DataFrame:
+    """One row per epoch: the size asked, routes admitted and read, fills, and the utilization by either size."""
+    per = fills.groupBy("spec_id", "method", "epoch").agg(F.first("k").alias("k"), F.first("admitted").alias("admitted"), F.first("priced").alias("priced"), F.count("*").alias("fills"), F.sum("touched").alias("rekeyed"))
+    return per.withColumns({"alpha": F.round(F.col("fills") / F.col("k"), 4), "used": F.round(F.col("fills") / F.col("admitted"), 4)})
+
+
+def executed_within(fills: DataFrame, budget: int, demand: int) -> DataFrame:
+    """Amount executed by the first ``budget`` fills of each spec, against the demand and against what can be executed."""
+    inside = F.sum(F.when(F.col("step") <= budget, F.col("amount")))
+    per = fills.groupBy("spec_id", "method").agg(inside.alias("executed"), F.sum("amount").alias("executable"))
+    return per.withColumns({"of_demand": F.round(100 * F.col("executed") / demand, 4), "of_executable": F.round(100 * F.col("executed") / F.col("executable"), 4)})
+
+
+def slippage(fills: DataFrame) -> DataFrame:
+    """The rate realized over all fills against the first one's."""
+    return fills.groupBy("spec_id").agg(F.sum("amount").alias("executed"), F.round(F.sum("out") / F.sum("amount"), 6).alias("realized"), F.round(F.exp(-F.min("key") / 1e6), 6).alias("quoted"))
+
+
+def degree_classes(levels: DataFrame, top: float = 0.999, low: float = 0.5) -> DataFrame:
+    """Vertices by their degree's rank: the most connected, the lower half and those between."""
+    degree = levels.select(F.explode(F.array("u", "v")).alias("x")).groupBy("x").agg(F.count("*").alias("d"))
+    # degrees are few, so the ranking is over their counts, not over the vertices
+    counts = degree.groupBy("d").agg(F.count("*").alias("m"))
+    up = Window.orderBy("d").rowsBetween(Window.unboundedPreceding, -1)
+    total = F.sum("m").over(Window.partitionBy())
+    ranked = counts.withColumn("p", F.coalesce(F.sum("m").over(up), F.lit(0)) / F.greatest(total - 1, F.lit(1)))
+    named = ranked.withColumn("class", F.when(F.col("p") >= top, "high").when(F.col("p") < low, "low").otherwise("middle"))
+    return named.groupBy("class").agg(F.sum("m").alias("vertices"), F.min("d").alias("least"), F.max("d").alias("most"), F.round(F.sum(F.col("d") * F.col("m")) / F.sum("m"), 6).alias("mean"))

@@ -47,9 +47,18 @@ def levels(spark: SparkSession, sf_dir: str, graph: str = "N", before: str | Non
     return lines(spark, sf_dir, graph, before).groupBy("u", "v", "w").agg(F.sum("c").alias("c"), F.count("*").alias("n"))
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that driver and executors share; only a local session may go without a setting."""
+    ctx = spark.sparkContext
+    if ctx.getCheckpointDir() is None:
+        shared = spark.conf.get("spark.checkpoint.dir", None)
+        if not shared and not ctx.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir has to name a folder that driver and executors share")
+        ctx.setCheckpointDir(shared or "file://" + tempfile.mkdtemp(prefix="tierflow-"))
+    return ctx.getCheckpointDir()
+
+
 def stored(df: DataFrame) -> DataFrame:
     """``df`` written once to the shared checkpoint folder, so that its many readers do not compute it again."""
-    ctx = df.sparkSession.sparkContext
-    if ctx.getCheckpointDir() is None:
-        ctx.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="tierflow-"))
+    shared_folder(df.sparkSession)
     return df.checkpoint()
