@@ -5,7 +5,7 @@ import zlib
 import numpy as np
 from pyspark.sql import functions as F
 
-from tierflow.llm import language_id, packing, token_records, toxicity
+from tierflow.llm import language_id, near_dup, packing, token_records, toxicity
 from tierflow.llm.common import scratch
 from tierflow.llm.piece_encoder import public_path
 
@@ -68,3 +68,15 @@ def test_toxicity_of_odd_texts(spark):
     assert len(got) == 5 and all(0 <= r.score <= 1 for r in got) and [r.score for r in got if r.doc_id < 3] == [0, 0]
     kept = toxicity.score(rows, net.dumped(), "_score")
     assert kept.columns == ["doc_id", "text", "score", "_score"] and kept.limit(0).count() == 0
+
+
+def test_signatures_hold_the_earliest_of_all_points():
+    draw = np.random.default_rng(3)
+    for n in (1, 2, 40, 3000):
+        shingles = draw.integers(0, max(1, n // 3), n).astype(np.uint64)
+        items, weight = np.unique(shingles, return_counts=True)
+        ranges = [(i, k, w) for i, w in zip(items, weight) for k in range(int(np.ceil(np.log2(w))) + 1)]
+        low = np.array([0.0 if not k else 2.0 ** (k - 1) for _, k, _ in ranges])
+        seeds = near_dup.mixed(np.array([i for i, _, _ in ranges], np.uint64) + np.array([k for _, k, _ in ranges], np.uint64) * near_dup._K)
+        far = near_dup._earliest(seeds, low, np.maximum(low, 1), np.array([w for _, _, w in ranges]), 30 * near_dup.COMPONENTS / n, near_dup.COMPONENTS)
+        assert (near_dup.signature(shingles) == far[1]).all()

@@ -49,50 +49,68 @@ _K, _T = np.uint64(0xD1B54A32D192ED03), np.uint64(0x8CB92BA72F3D8DD7)
 
 
 def signature(shingles: np.ndarray, m: int = COMPONENTS) -> np.ndarray:
-    """Component j: the identity of the earliest of all counted points that fell to j. Empty for no shingles."""
+    """Component j: the identity of the earliest of all counted points that fell to j. Empty for no shingles.
+
+    Points of rate ``len(shingles)`` reach all components by ``horizon`` nineteen
+    times in twenty; where they do not, it is moved out.
+    """
     if not len(shingles):
         return np.empty(0, dtype=np.uint64)
     items, weight = np.unique(shingles, return_counts=True)
-    level = np.ceil(np.log2(weight)).astype(np.int64)  # intervals (0, 1], (1, 2], (2, 4], ... up to the one that holds w
-    if level.any():
+    horizon = m * (np.log(m) + 3) / len(shingles)
+    if len(items) < len(shingles):
+        level = np.ceil(np.log2(weight)).astype(np.int64)  # intervals (0, 1], (1, 2], (2, 4], ... up to the one that holds w
+        ends = np.cumsum(level + 1)
         at = np.repeat(np.arange(len(items)), level + 1)
-        k = np.concatenate([np.arange(x + 1) for x in level.tolist()])
-        items, weight = items[at], weight[at]
+        k = np.arange(ends[-1]) - (ends - level - 1)[at]
+        low = np.where(k == 0, 0, 2.0 ** (k - 1))
+        rate = np.where(k == 0, 1.0, low)
+        seeds, weight = mixed(items[at] + k.astype(np.uint64) * _K), weight[at]
     else:
-        k = np.zeros(len(items), dtype=np.int64)
-    low = np.where(k == 0, 0, 2.0 ** (k - 1))
-    rate = np.where(k == 0, 1.0, low)
-    seeds = mixed(items + k.astype(np.uint64) * _K)
+        low, rate = np.zeros(len(items)), np.ones(len(items))
+        seeds = mixed(items)
+    while True:
+        best, who = _earliest(seeds, low, rate, weight, horizon, m)
+        if best.max() <= horizon:
+            return who
+        horizon *= 2
+
+
+def _earliest(seeds: np.ndarray, low: np.ndarray, rate: np.ndarray, weight: np.ndarray, horizon: float, m: int) -> tuple[np.ndarray, np.ndarray]:
+    """Arrival time and identity of the earliest counted point of each component among those that arrive by ``horizon``."""
     best, who = np.full(m, np.inf), np.zeros(m, dtype=np.uint64)
-    time, count = np.zeros(len(seeds)), 0
-    expected = int(m * (np.log(m) + 2) / rate.sum()) + 1
+    time, count, limit = np.zeros(len(seeds)), 0, horizon
+    mean = horizon * rate.mean()
+    turns = int(mean + np.sqrt(mean)) + 1
     while len(seeds):
-        turn = (np.arange(count, count + expected, dtype=np.uint64) + np.uint64(1)) * _T
+        turn = (np.arange(count, count + turns, dtype=np.uint64) + np.uint64(1)) * _T
         points = mixed(seeds[:, None] + turn)
         arrive = time[:, None] + np.cumsum(-np.log1p((points >> np.uint64(11)) * -(2.0**-53)), axis=1) / rate[:, None]
-        more = mixed(points + _K)
-        step = low[:, None] + rate[:, None] * ((more >> np.uint64(32)) * 2.0**-32)
-        counted = (step < weight[:, None]) & (arrive < best.max())
-        x, ident = arrive[counted], points[counted]
-        j = ((more[counted] & np.uint64(0xFFFFFFFF)) * np.uint64(m)) >> np.uint64(32)
-        order = np.argsort(-x, kind="stable")  # the earliest is written last
-        x, ident, j = x[order], ident[order], j[order].astype(np.int64)
+        near = np.flatnonzero(arrive <= limit)
+        of, x, ident = near // turns, arrive.ravel()[near], points.ravel()[near]
+        more = mixed(ident + _K)
+        counted = low[of] + rate[of] * ((more >> np.uint64(32)) * 2.0**-32) < weight[of]
+        x, ident, more = x[counted], ident[counted], more[counted]
+        j = (((more & np.uint64(0xFFFFFFFF)) * np.uint64(m)) >> np.uint64(32)).astype(np.int64)
+        order = np.argsort(-x)  # the earliest is written last
+        x, ident, j = x[order], ident[order], j[order]
         fresh_x, fresh = np.full(m, np.inf), np.zeros(m, dtype=np.uint64)
         fresh_x[j], fresh[j] = x, ident
         better = fresh_x < best
         best[better], who[better] = fresh_x[better], fresh[better]
-        time, count = arrive[:, -1], count + expected
-        live = time < best.max()
+        limit = min(horizon, best.max())
+        time, count, turns = arrive[:, -1], count + turns, min(turns, 64)
+        live = np.flatnonzero(time < limit)
         seeds, low, rate, weight, time = seeds[live], low[live], rate[live], weight[live], time[live]
-        expected = max(1, min(expected, 64))
-    return who
+    return best, who
 
 
 def band_keys(who: np.ndarray, rows: int = ROWS) -> np.ndarray:
-    parts = who.reshape(-1, rows)
-    key = np.arange(1, len(parts) + 1, dtype=np.uint64) * _K
+    """A key per band of each signature, one signature a row."""
+    parts = who.reshape(*who.shape[:-1], -1, rows)
+    key = np.arange(1, parts.shape[-2] + 1, dtype=np.uint64) * _K
     for i in range(rows):
-        key = mixed(key + parts[:, i])
+        key = mixed(key + parts[..., i])
     return key.view(np.int64)
 
 
@@ -111,16 +129,19 @@ def sketches(docs: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            rows: list[tuple] = []
+            names: list[bytes | None] = []
+            sizes, bits, whos = [], [], []
             for text in batch.column("text").to_pylist():
                 words = word_hashes(text)
+                shingles = shingle_hashes(words)
+                names.append(digest(words))
+                sizes.append(len(shingles))
+                bits.append(parity_bits(shingles).tolist() if len(words) else None)
                 if len(words):
-                    shingles = shingle_hashes(words)
-                    rows.append((digest(words), band_keys(signature(shingles)).tolist(), len(shingles), parity_bits(shingles).tolist()))
-                else:
-                    rows.append((None, None, 0, None))
-            cols = list(zip(*rows)) or [(), (), (), ()]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(cols[0], pa.binary()), pa.array(cols[1], pa.list_(pa.int64())), pa.array(cols[2], pa.int64()), pa.array(cols[3], pa.list_(pa.int64()))], names=["doc_id", "digest", "bands", "size", "bits"])
+                    whos.append(signature(shingles))
+            keys = iter(band_keys(np.array(whos, dtype=np.uint64).reshape(-1, COMPONENTS)).tolist())
+            bands = [next(keys) if x else None for x in names]
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(names, pa.binary()), pa.array(bands, pa.list_(pa.int64())), pa.array(sizes, pa.int64()), pa.array(bits, pa.list_(pa.int64()))], names=["doc_id", "digest", "bands", "size", "bits"])
 
     return docs.mapInArrow(run, "doc_id long, digest binary, bands array<long>, size long, bits array<long>")
 
