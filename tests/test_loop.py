@@ -1,7 +1,10 @@
+from functools import reduce
+
 import numpy as np
 import pytest
+from pyspark.sql import DataFrame
 
-from tierflow.operators import loop, sizing
+from tierflow.operators import engine, loop, sizing
 
 
 def market(seed, n=7, levels=6):
@@ -91,3 +94,12 @@ def test_options_change_work_and_no_fill(options):
 
 def test_bands_double():
     assert loop.band_sizes(100, 8, 5, "geometric") == [8, 24, 56, 100] and loop.band_sizes(10, 4, 3, "rank") == [4, 8, 10]
+
+
+def test_path_methods_search_the_graph_and_greed_walks_into_a_dead_end(spark):
+    edges = [(0, 2, 1), (2, 3, 1), (0, 4, 10), (4, 1, 10)]
+    levels = spark.createDataFrame([(u, v, w, 5, 1) for u, v, w in edges], "u int, v int, w long, c long, n long")
+    ask = spark.createDataFrame([(1, 0, 1, 9)], "query_id long, s int, t int, q long")
+    specs = [engine.specs(ask, m) for m in ("full_rerank", *loop.FINDERS)]
+    rows = engine.route_many(levels, reduce(DataFrame.unionAll, specs)).collect()
+    assert sorted((r.method, r.amount, r.key) for r in rows) == sorted((m, 5, 20) for m in ("full_rerank", "round_relax", "queue_relax", "depth_first"))

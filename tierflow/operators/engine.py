@@ -3,7 +3,7 @@
 Specs are rows (spec_id, s, t, q, max_hops, method, k, bands, policy, budget); many specs
 of one pair share its candidates, which are written once. Ladders reach a task cut to the pair's largest
 demand, which no ladder can exceed, so what a task holds does not grow with the
-levels behind it.
+levels behind it. Pairs that a path method is asked for get all ladders within reach.
 """
 
 from __future__ import annotations
@@ -87,9 +87,12 @@ def route_many(levels: DataFrame, asked: DataFrame, max_hops: int = 3, method: s
     beyond all depth is filled in part. ``opens`` marks the first fill of an epoch, whose
     ``priced`` is the candidates read for it. ``max_hops`` bounds the candidates, a spec's own those it uses.
     """
-    candidates = stored(routes.enumerate_routes(levels.select("u", "v").distinct(), asked, max_hops, method))
+    pairs = levels.select("u", "v").distinct()
+    candidates = stored(routes.enumerate_routes(pairs, asked, max_hops, method))
     demand = asked.groupBy("s", "t").agg(F.max("q").alias("most"), F.collect_list(F.struct("spec_id", "s", "t", "q", "max_hops", "method", "k", "bands", "policy", "budget")).alias("specs"))
-    needed = routes.hops_of(candidates).select("s", "t", "gid").distinct().join(demand.select("s", "t", "most"), ["s", "t"])
+    # the path methods search the graph, dead ends too; without any of them the filter is false in the plan and the branch goes
+    searched = routes.within_reach(pairs, asked.filter(F.col("method").isin(*loop.FINDERS)), max_hops)
+    needed = routes.hops_of(candidates).select("s", "t", "gid").union(searched).distinct().join(demand.select("s", "t", "most"), ["s", "t"])
     steps = ladders.stepped(levels).select("gid", "w", "c", "cum")
     reach = needed.join(steps, "gid").filter(F.col("cum") - F.col("c") <= F.col("most"))
     per = reach.groupBy("s", "t", "gid").agg(F.array_sort(F.collect_list(F.struct("w", "c"))).alias("x"))

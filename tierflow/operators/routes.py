@@ -57,6 +57,16 @@ def hops_of(routes: DataFrame) -> DataFrame:
     return routes.select("s", "t", "route_id", F.explode(ends).alias("e")).select("s", "t", "route_id", gid(F.col("e.a"), F.col("e.b")).alias("gid"))
 
 
+def within_reach(pairs: DataFrame, ends: DataFrame, max_hops: int) -> DataFrame:
+    """(s, t, gid) of the ladders a walk of at most ``max_hops`` from s can take before it meets t, dead ends included."""
+    at = ends.select("s", "t").distinct().filter("s <> t").withColumn("at", F.col("s"))
+    seen = at
+    for _ in range(max_hops - 1):
+        at = at.join(pairs, F.col("at") == pairs.u).filter("v <> t AND v <> s").select("s", "t", F.col("v").alias("at")).distinct()
+        seen = seen.union(at)
+    return seen.distinct().join(pairs, F.col("at") == pairs.u).filter("v <> s").select("s", "t", gid(F.col("u"), F.col("v")).alias("gid"))
+
+
 def price_routes(routes: DataFrame, fronts: DataFrame) -> DataFrame:
     """``routes`` with key (sum of front weights) and bottleneck; a route over an empty ladder is infeasible and left out."""
     priced = hops_of(routes).join(fronts.select("gid", "w", "residual"), "gid").groupBy("s", "t", "route_id").agg(F.sum("w").alias("key"), F.min("residual").alias("bottleneck"), F.count("*").alias("live"))
