@@ -45,3 +45,22 @@ def test_ties_and_few_candidates(spark):
     check(spark, [(0, [1.0]), (5, [2.0]), (7, [-3.0])])
     empty = spark.createDataFrame([], "vec_id long, embedding array<float>")
     assert exact_topk.top_k(empty, F.col("vec_id") % 5 == 0).count() == 0
+
+
+def test_repeated_queries_are_not_broadcast(spark):
+    blocks = "n int, dim int, ids binary, values binary"
+    data, asked = spark.createDataFrame([(1, 1, bytes(8), bytes(8))], blocks), spark.createDataFrame([(1, 1, bytes(8), bytes(8))], blocks)
+    pairs = exact_topk._pairs(data, asked, 500)
+    assert pairs.count() == 1
+    assert "Broadcast" not in pairs._jdf.queryExecution().executedPlan().toString()
+
+
+def test_full_groups_hold_their_blocks_however_many_there_are():
+    assert [exact_topk._groups(n) for n in (0, 1, 13, 200)] == [1, 1, 4, 52]
+    assert all(n / exact_topk._groups(n) > exact_topk.GROUP_BLOCKS - 1 for n in (1024, 4000, 100_000))
+
+
+def test_blocks_of_many_slices(spark):
+    draw = np.random.default_rng(4)
+    rows = [(i, draw.normal(size=3).round(1).tolist()) for i in range(900)]  # many ties
+    check(spark, rows, every=30, k=5)

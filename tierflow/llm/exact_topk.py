@@ -26,6 +26,8 @@ K = 5
 BINS = 1024
 BLOCK_ROWS, QUERY_ROWS = 4096, 1024
 GROUP_BLOCKS = 16  # data blocks that share one copy of the queries
+SPREAD = 64  # groups beyond which they are full
+SLICE_ROWS = 32  # scores of a slice of which the maximum is taken
 SCALE = 256.0
 DOUBLE, LONG = 1 << 53, 1 << 63  # sums below are exact in doubles, in 64-bit integers
 
@@ -67,12 +69,23 @@ def blocks(vectors: DataFrame, rows: int) -> DataFrame:
     return vectors.mapInArrow(run, "n int, dim int, ids binary, values binary")
 
 
+def _groups(n_blocks: int) -> int:
+    """Groups of the data blocks: up to four times as many as hold ``GROUP_BLOCKS`` each, while that keeps more cores busy."""
+    full = -(-n_blocks // GROUP_BLOCKS)
+    return max(1, full, min(n_blocks, 4 * full, SPREAD))
+
+
 def _pairs(data: DataFrame, asked: DataFrame, groups: int) -> DataFrame:
-    """Every data block beside every query block of its length, by group."""
+    """Every data block beside every query block of its length, by group.
+
+    The repeated queries are many times the table they come from, by whose size
+    they would be broadcast through the driver, so both sides are shuffled. The right
+    side is the one a task buffers: a group's data blocks, however many queries pass by.
+    """
     left = data.withColumn("g", F.pmod(F.xxhash64("ids"), F.lit(groups)).cast("int"))
     right = asked.withColumn("g", F.explode(F.sequence(F.lit(0), F.lit(groups - 1))))
     right = right.select("g", "dim", *[F.col(c).alias(f"q_{c}") for c in asked.columns if c != "dim"])
-    return left.join(right, ["g", "dim"])
+    return right.hint("merge").join(left.hint("merge"), ["g", "dim"])
 
 
 def _products(q: np.ndarray, x: np.ndarray) -> np.ndarray:
@@ -105,24 +118,36 @@ NO_LIMIT = -LONG + 1  # below every score of a pair
 LEAST = -LONG + 2
 
 
+def _floor(s: np.ndarray, k: int) -> np.ndarray:
+    """Per query a score that at least k of its scores reach: the k-th of the maxima of slices."""
+    slices = s.shape[1] // SLICE_ROWS
+    if slices < k:
+        return np.full((len(s), 1), LOWEST)
+    tops = s[:, : slices * SLICE_ROWS].reshape(len(s), SLICE_ROWS, slices).max(axis=1)
+    return np.partition(tops, slices - k, axis=1)[:, slices - k, None]
+
+
 def _histogram(k: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """(query, bin, count) of the scores from each query's lower limit on; scores beyond the interval fall into bin BINS.
 
-        No bin below the one that holds the block's own k-th score can hold the cluster's, so it is not sent.
+        No score below the block's own k-th can be the cluster's, so bins below its bin are not sent, and scores below
+        a floor that k of the block reach are not counted: counts from above are the same up to k.
         """
         for batch in batches:
             for row in batch.to_pylist():
                 _, qids, s = _scores(row)
                 low, width = np.frombuffer(row["q_low"], "<i8")[:, None], np.frombuffer(row["q_width"], "<i8")[:, None]
-                inside = s >= low
+                at = np.flatnonzero(s >= np.maximum(low, _floor(s, k)))
+                j = at // s.shape[1]
                 # unsigned, as scores and limits may lie further apart than a long
-                bins = np.minimum((s.view(np.uint64) - low.view(np.uint64)) // width.view(np.uint64), np.uint64(BINS)).astype(np.int64)
-                key = (np.arange(len(qids))[:, None] * (BINS + 1) + bins)[inside]
-                count = np.bincount(key, minlength=len(qids) * (BINS + 1)).reshape(len(qids), BINS + 1)
-                above = np.cumsum(count[:, ::-1], axis=1)[:, ::-1] - count
-                which, b = np.nonzero((count > 0) & (above < k))
-                yield pa.RecordBatch.from_arrays([pa.array(qids[which]), pa.array(b, pa.int32()), pa.array(count[which, b])], names=["query_id", "bin", "n"])
+                bins = np.minimum((s.ravel()[at].view(np.uint64) - low[j, 0].view(np.uint64)) // width[j, 0].view(np.uint64), np.uint64(BINS)).astype(np.int64)
+                key, count = np.unique(j * (BINS + 1) + bins, return_counts=True)
+                which, b = np.divmod(key, BINS + 1)
+                upto = np.cumsum(count)
+                above = upto[np.searchsorted(which, which, "right") - 1] - upto
+                sent = above < k
+                yield pa.RecordBatch.from_arrays([pa.array(qids[which[sent]]), pa.array(b[sent], pa.int32()), pa.array(count[sent])], names=["query_id", "bin", "n"])
 
     return run
 
@@ -165,7 +190,7 @@ def top_k(vectors: DataFrame, queries: Column, k: int = K, scale: float = SCALE)
     asked = sound.filter(queries).groupBy("vec_id").agg(F.min("v").alias("v"))
     asked = written(blocks(asked, QUERY_ROWS), f"{base}/asked")
     n_blocks = data.count()
-    groups = max(1, min(n_blocks, -(-n_blocks // GROUP_BLOCKS) * 4))
+    groups = _groups(n_blocks)
 
     def bound(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -222,7 +247,8 @@ def top_k(vectors: DataFrame, queries: Column, k: int = K, scale: float = SCALE)
         tops = counts.withColumn("r", F.row_number().over(where)).filter(F.col("r") <= k).drop("r")
         keyed = state.withColumn("block", F.xxhash64("ids"))
         owner = keyed.mapInArrow(_owners, "block long, query_id long")
-        hist = owner.join(tops, "query_id").groupBy("block").agg(F.collect_list(F.struct("query_id", "bin", "n")).alias("hist"))
+        hist = owner.hint("merge").join(tops, "query_id")  # a row per query, whatever the size of the blocks says
+        hist = hist.groupBy("block").agg(F.collect_list(F.struct("query_id", "bin", "n")).alias("hist"))
         state = written(keyed.join(hist, "block", "left").drop("block").mapInArrow(narrowed, state_schema), f"{base}/state-{step}")
         step += 1
         if widest == 1:
