@@ -1,4 +1,5 @@
 from functools import reduce
+from itertools import permutations
 
 import numpy as np
 import pytest
@@ -103,3 +104,32 @@ def test_path_methods_search_the_graph_and_greed_walks_into_a_dead_end(spark):
     specs = [engine.specs(ask, m) for m in ("full_rerank", *loop.FINDERS)]
     rows = engine.route_many(levels, reduce(DataFrame.unionAll, specs)).collect()
     assert sorted((r.method, r.amount, r.key) for r in rows) == sorted((m, 5, 20) for m in ("full_rerank", "round_relax", "queue_relax", "depth_first"))
+
+
+@pytest.mark.parametrize("hops", [1, 2, 3, 4, 5])
+def test_depth_first_finds_the_least_of_all_paths(hops):
+    draw = np.random.default_rng(hops)
+    for _ in range(40):
+        ends = [(u, v) for u in range(7) for v in range(7) if u != v and draw.random() < 0.7]
+        weights = [[int(draw.integers(-60, 60)) // 20 * 20] for _ in ends]  # many ties, and walks that gain by circling
+        book, place = loop.Book(weights, [[5]] * len(ends)), {e: i for i, e in enumerate(ends)}
+        paths = [(0, *mid, 1) for n in range(hops) for mid in permutations(range(2, 7), n)]
+        labels = [(sum(weights[place[e]][0] for e in zip(p, p[1:])), len(p), p) for p in paths if all(e in place for e in zip(p, p[1:]))]
+        found = loop.by_depth(book, loop.Graph(ends), 0, 1, hops)
+        assert (found and (found[0], found[1])) == (min(labels)[::2] if labels else None)
+
+
+def test_depth_first_leaves_paths_that_cannot_win():
+    class Counted(dict):
+        asked = 0
+
+        def get(self, *a):
+            Counted.asked += 1
+            return super().get(*a)
+
+    draw = np.random.default_rng(6)
+    ends = [(u, v) for u in range(25) for v in range(25) if u != v]
+    graph = loop.Graph(ends)
+    graph.out = Counted(graph.out)
+    assert loop.by_depth(loop.Book([[int(w)] for w in draw.integers(0, 100_000, len(ends))], [[5]] * len(ends)), graph, 0, 1, 5)
+    assert Counted.asked < 1000  # of 11,155 paths of at most three hops that do not end, and more of four
