@@ -1,4 +1,4 @@
-"""Queries that have to end on large tables."""
+"""Queries that have to read a given table, or to end on one."""
 
 from pyspark.sql import functions as F
 
@@ -8,6 +8,10 @@ from tierflow.plans import relational
 DIR = "/root/testdata/sf0.001"
 
 
+def test_the_table_function_reads_a_given_table(spark):
+    assert [f.rsplit("/", 1)[1] for f in entry.queries()["op_udtf"](spark, DIR).inputFiles()] == ["lineitem.parquet"]
+
+
 def test_nested_loops_run_over_blocks(spark, tmp_path):
     """Repeated, null and missing keys, and more rows than all pairs could be compared of."""
     orders = spark.range(2_000_000).select(F.when(F.col("id") % 7 > 0, F.col("id") % 30_011).alias("o_custkey"))
