@@ -11,6 +11,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 
+SLICE = 200  # rows of a batch that are Python objects at a time
 SCHEMAS = {"documents": ("doc_id", "text"), "pages": ("page_id", "url", "html")}
 
 
@@ -58,6 +59,13 @@ def map_rows(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], pa.Rec
     return df.mapInArrow(run, schema)
 
 
+def sliced(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """All rows in order, few at a time: a batch of ten thousand texts is not copied into Python at once."""
+    for batch in batches:
+        for i in range(0, batch.num_rows, SLICE):
+            yield batch.slice(i, SLICE)
+
+
 def partition_number() -> int:
     return TaskContext.get().partitionId()
 

@@ -34,7 +34,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import removed, scratch, written
+from .common import removed, scratch, sliced, written
 from .shingles import mixed, overlap, shingle_hashes, word_hashes
 
 THRESHOLD = 0.8
@@ -128,7 +128,7 @@ def sketches(docs: DataFrame) -> DataFrame:
     """doc_id, digest of the words (null without a word), band keys, number of shingles, parity bits."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in sliced(batches):
             names: list[bytes | None] = []
             sizes, bits, whos = [], [], []
             for text in batch.column("text").to_pylist():
@@ -185,7 +185,7 @@ def _verified(pairs: DataFrame, docs: DataFrame, threshold: float, path: str) ->
                 room -= len(text)
             return kept[node]
 
-        for batch in batches:
+        for batch in sliced(batches):
             out = []
             for a, b, ta, tb in zip(*(batch.column(c).to_pylist() for c in ("a", "b", "text_a", "text_b"))):
                 x, y = hashed(a, ta), hashed(b, tb)
@@ -380,7 +380,7 @@ def _digested(texts: DataFrame) -> DataFrame:
     """``texts`` (_id, _text) with ``_found``, the digest of the words."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in sliced(batches):
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([digest(word_hashes(t)) for t in batch.column("_text").to_pylist()], pa.binary())], names=["_id", "_text", "_found"])
 
     return texts.mapInArrow(run, "_id long, _text string, _found binary")
