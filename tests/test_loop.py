@@ -133,3 +133,25 @@ def test_depth_first_leaves_paths_that_cannot_win():
     graph.out = Counted(graph.out)
     assert loop.by_depth(loop.Book([[int(w)] for w in draw.integers(0, 100_000, len(ends))], [[5]] * len(ends)), graph, 0, 1, 5)
     assert Counted.asked < 1000  # of 11,155 paths of at most three hops that do not end, and more of four
+
+
+def test_depth_first_runs_many_fills_of_five_hops():
+    class Counted(dict):
+        asked = 0
+
+        def get(self, *a):
+            Counted.asked += 1
+            return super().get(*a)
+
+    class Any(dict):
+        def __missing__(self, route):
+            return 0
+
+    draw = np.random.default_rng(7)
+    ends = [(u, v) for u in range(25) for v in range(25) if u != v]
+    graph = loop.Graph(ends)
+    graph.out = Counted(graph.out)
+    book = loop.Book([sorted(draw.integers(0, 100_000, 4).tolist()) for _ in ends], [[5] * 4 for _ in ends])
+    keys = [x[4] for x in loop.searched(book, graph, "depth_first", 0, 1, 5, 200, Any())]
+    assert len(keys) == 40 and keys == sorted(keys)
+    assert Counted.asked < 40 * 1000
