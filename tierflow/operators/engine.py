@@ -51,9 +51,7 @@ def _fills(spec: dict, hops: np.ndarray, lengths: np.ndarray, names: list, weigh
         return loop.sampled(book, hops, q, seed=spec["spec_id"] + 1)
     if method in ("single_route", "direct_only"):
         return loop.single(book, hops, q, method == "direct_only")
-    end = len(names)
-    number = {tuple(loop.ladders_of(h, end)): i for i, h in enumerate(hops)}
-    return loop.searched(book, loop.Graph([(g >> 31, g & 0x7FFFFFFF) for g in names]), method, spec["s"], spec["t"], spec["max_hops"], q, number)
+    return loop.searched(book, loop.Graph([(g >> 31, g & 0x7FFFFFFF) for g in names]), method, spec["s"], spec["t"], spec["max_hops"], q, loop.Numbers(hops, len(names)))
 
 
 def _pair(left: pa.Table, right: pa.Table) -> pa.Table:
@@ -98,7 +96,9 @@ def route_many(levels: DataFrame, asked: DataFrame, max_hops: int = 3, method: s
     per = reach.groupBy("s", "t", "gid").agg(F.array_sort(F.collect_list(F.struct("w", "c"))).alias("x"))
     books = per.groupBy("s", "t").agg(F.collect_list(F.struct("gid", F.col("x.w").alias("w"), F.col("x.c").alias("c"))).alias("ladders")).join(demand.drop("most"), ["s", "t"])
     books = books.select(F.col("s").alias("from"), F.col("t").alias("to"), "ladders", "specs")
-    return candidates.groupBy("s", "t").cogroup(books.groupBy("from", "to")).applyInArrow(_pair, FILLS)
+    # pairs are few and heavy, so their tasks are not joined by how few bytes they read
+    n = routes.spread(asked)
+    return candidates.repartition(n, "s", "t").groupBy("s", "t").cogroup(books.repartition(n, "from", "to").groupBy("from", "to")).applyInArrow(_pair, FILLS)
 
 
 def with_output(fills: DataFrame) -> DataFrame:

@@ -58,8 +58,9 @@ def depth_profile(levels: DataFrame, below: int = 3) -> DataFrame:
 def output_ratio(fills: DataFrame, reference: str = "full_rerank") -> DataFrame:
     """Output of every method over the reference's, by pair."""
     per = fills.groupBy("s", "t", "method").agg(F.sum("out").alias("x"), F.sum("amount").alias("executed"), F.count("*").alias("fills"))
-    best = per.filter(F.col("method") == reference).select("s", "t", F.col("x").alias("reference"))
-    return per.join(best, ["s", "t"]).select("s", "t", "method", "executed", "fills", F.round(100 * F.col("x") / F.col("reference"), 4).alias("ratio"))
+    # a join with the reference's rows would fill every pair twice
+    best = F.max(F.when(F.col("method") == reference, F.col("x"))).over(Window.partitionBy("s", "t"))
+    return per.withColumn("reference", best).filter("reference IS NOT NULL").select("s", "t", "method", "executed", "fills", F.round(100 * F.col("x") / F.col("reference"), 4).alias("ratio"))
 
 
 def k_trace(fills: DataFrame) -> DataFrame:

@@ -18,11 +18,17 @@ def enumerate_routes(pairs: DataFrame, asked: DataFrame, max_hops: int = 3, meth
     Route ids count from 1 by hops, then vertices.
     """
     ends = asked.select("s", "t").distinct().filter("s <> t")
+    ends = ends.repartition(spread(asked), "s", "t")  # few pairs become very many routes, which one task would make otherwise
     found = (_met if method == "meet" else _expanded)(pairs, ends, max_hops)
     order = Window.partitionBy("s", "t").orderBy("hops", "vertices")
     return found.select("s", "t", F.row_number().over(order).cast("long").alias("route_id"), "hops", "vertices")
 
 
+def spread(df: DataFrame) -> int:
+    """Partitions for pairs: several a core, so that heavy ones level out."""
+    return 4 * df.sparkSession.sparkContext.defaultParallelism
+
+
 def _expanded(pairs: DataFrame, ends: DataFrame, max_hops: int) -> DataFrame:
     path = ends.select("s", "t", F.array("s").alias("vertices"), F.col("s").alias("at"))
     found = None
