@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import re
 import tempfile
 import uuid
@@ -12,6 +13,8 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 
 SLICE = 200  # rows of a batch that are Python objects at a time
+_DROPS: dict[str, Callable[[], None]] = {}  # by owner, what frees the memory that it keeps in a worker from task to task
+_OWNER: list[str] = []  # whose task ran last in this worker
 SCHEMAS = {"documents": ("doc_id", "text"), "pages": ("page_id", "url", "html")}
 
 
@@ -66,6 +69,29 @@ def sliced(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield batch.slice(i, SLICE)
 
 
+def keeps(owner: str, drop: Callable[[], None]) -> None:
+    _DROPS[owner] = drop
+
+
+def alone(owner: str) -> None:
+    """Called by a task: a worker goes on to later stages, where what other operators keep in it is of no use and is dropped."""
+    if _OWNER != [owner]:
+        for name, drop in _DROPS.items():
+            if name != owner:
+                drop()
+        if _OWNER:
+            freed()
+        _OWNER[:] = [owner]
+
+
+def freed() -> None:
+    """Give memory that is no longer used back to the system, where the C library can."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim:
+        trim(0)
+
+
 def partition_number() -> int:
     return TaskContext.get().partitionId()
 

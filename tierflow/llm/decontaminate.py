@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import removed, scratch, written
+from .common import alone, removed, scratch, written
 from .shingles import SHINGLE, overlap, shingle_hashes, word_hashes
 
 THRESHOLD = 0.8
@@ -203,6 +203,7 @@ def matches(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD,
         sent = spark.sparkContext.broadcast(indexed(part, threshold))
 
         def run(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
+            alone("shingles")
             for batch in batches:
                 rows = [(d, *m) for d, t in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()) if t for m in sent.value.matches(t)]
                 if rows:
@@ -224,6 +225,7 @@ def decontaminated(docs: DataFrame, benchmark: DataFrame, threshold: float = THR
         sent = spark.sparkContext.broadcast(indexed(part, threshold))
 
         def run(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
+            alone("shingles")
             for batch in batches:
                 yield batch.filter(pa.array([not sent.value.matches(t) for t in batch.column("text").to_pylist()], pa.bool_()))
 

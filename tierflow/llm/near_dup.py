@@ -34,7 +34,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import removed, scratch, sliced, written
+from .common import alone, removed, scratch, sliced, written
 from .shingles import mixed, overlap, shingle_hashes, word_hashes
 
 THRESHOLD = 0.8
@@ -128,6 +128,7 @@ def sketches(docs: DataFrame) -> DataFrame:
     """doc_id, digest of the words (null without a word), band keys, number of shingles, parity bits."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        alone("shingles")
         for batch in sliced(batches):
             names: list[bytes | None] = []
             sizes, bits, whos = [], [], []
@@ -168,6 +169,7 @@ def _verified(pairs: DataFrame, docs: DataFrame, threshold: float, path: str) ->
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        alone("shingles")
         kept: dict[bytes, np.ndarray | None] = {}
         room = HELD
 
@@ -380,6 +382,7 @@ def _digested(texts: DataFrame) -> DataFrame:
     """``texts`` (_id, _text) with ``_found``, the digest of the words."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        alone("shingles")
         for batch in sliced(batches):
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([digest(word_hashes(t)) for t in batch.column("_text").to_pylist()], pa.binary())], names=["_id", "_text", "_found"])
 

@@ -19,7 +19,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import partition_number
+from .common import alone, partition_number
 from .piece_encoder import encoder, public_path
 
 WINDOW = 2048
@@ -122,6 +122,7 @@ def pack(docs: DataFrame, tokenizer: str | None = None, window: int = WINDOW, pi
     end = np.array([END_ID], dtype="<u4").tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        alone("tokens")
         enc, base, done = encoder(path), partition_number() << 40, 0
         held: list[tuple] = []
         weight = 0

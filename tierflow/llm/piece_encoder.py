@@ -15,6 +15,8 @@ import re
 
 import numpy as np
 
+from .common import keeps
+
 CACHE_PIECES = 600_000  # cleared when full: bounds a worker's memory, not the result
 MAX_CACHED_CHARS = 48
 
@@ -162,10 +164,11 @@ class PieceEncoder:
 
 
 _ENCODERS: dict[tuple[str, str], PieceEncoder] = {}
+keeps("tokens", _ENCODERS.clear)
 
 
 def encoder(path: str, dtype: str = "<u4") -> PieceEncoder:
-    """One encoder per Python worker, kept while the worker lives."""
+    """One encoder per Python worker, kept until the worker goes on to another operator."""
     if (path, dtype) not in _ENCODERS:
         _ENCODERS[path, dtype] = PieceEncoder(path, dtype)
     return _ENCODERS[path, dtype]

@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 import xxhash
 
-from .common import words_of
+from .common import keeps, words_of
 
 SHINGLE = 5
 REMEMBERED = 400_000  # words whose hash a worker keeps
@@ -21,6 +21,7 @@ class _Words(dict):
 
 
 _WORDS = _Words()
+keeps("shingles", _WORDS.clear)
 
 
 def mixed(x: np.ndarray) -> np.ndarray:

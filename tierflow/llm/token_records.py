@@ -27,7 +27,7 @@ from pyarrow import fs
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import partition_number, written
+from .common import alone, partition_number, written
 from .piece_encoder import encoder, public_path
 
 END_ID = 1
@@ -86,6 +86,7 @@ def write(docs: DataFrame, uri: str, tokenizer: str | None = None, shards: int |
         shards = max(spark.sparkContext.defaultParallelism, int(chars >> 20) // SHARD_MB + 1)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        alone("tokens")
         enc, shard = encoder(path, dtype), partition_number()
         batch = next(batches, None)
         if batch is None:

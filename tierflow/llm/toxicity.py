@@ -24,6 +24,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from .common import alone, freed, keeps, sliced
+
 WINDOW, STRIDE = 32, 16
 HIDDEN, WORD_DIM, CHAR_DIM, GRAM_BUCKETS = 8, 8, 8, 16384
 SAMPLE = 4000  # labelled documents that the network is fitted on, at most
@@ -357,8 +359,11 @@ def fit(docs: DataFrame, labels: DataFrame, learn: Column, sample: int = SAMPLE,
     rows = docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id").select("doc_id", "text", "toxic")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        alone("toxicity")
         got = sorted((x for b in batches for x in zip(*(b.column(c).to_pylist() for c in ("doc_id", "text", "toxic")))), key=lambda x: (x[0], x[1] or ""))
         net = train([x[1] for x in got], [x[2] for x in got])
+        del got
+        freed()
         yield pa.RecordBatch.from_arrays([pa.array([net.dumped()])], names=["net"])
 
     found = rows.repartition(1).mapInArrow(run, "net binary").collect()
@@ -376,6 +381,14 @@ def _scorer(data: bytes) -> Scorer:
     return _SCORERS[key]
 
 
+def _forget() -> None:
+    _SCORERS.clear()
+    _BUCKETS.clear()
+
+
+keeps("toxicity", _forget)
+
+
 def score(docs: DataFrame, net: bytes, name: str = "score") -> DataFrame:
     """``docs`` with the column ``name`` (double): null, empty and wordless texts have 0; repeated rows are scored each. Other columns are kept as they are; one of that name is replaced."""
     columns = [c for c in docs.columns if c != name]
@@ -383,7 +396,8 @@ def score(docs: DataFrame, net: bytes, name: str = "score") -> DataFrame:
     sent = docs.sparkSession.sparkContext.broadcast(net)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        alone("toxicity")
+        for batch in sliced(batches):
             if batch.num_rows:
                 got = _scorer(sent.value).scores(batch.column("text").to_pylist())
                 yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(got, pa.float64())], names=[*columns, name])
