@@ -8,11 +8,14 @@ import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 SLICE = 200  # rows of a batch that are Python objects at a time
+SIEVED = 10_000_000  # ids that a sieve holds, at four bytes each
 _DROPS: dict[str, Callable[[], None]] = {}  # by owner, what frees the memory that it keeps in a worker from task to task
 _OWNER: list[str] = []  # whose task ran last in this worker
 SCHEMAS = {"documents": ("doc_id", "text"), "pages": ("page_id", "url", "html")}
@@ -50,6 +53,27 @@ def removed(spark: SparkSession, path: str) -> None:
         system.delete(found.getPath(), True)
 
 
+def sieve(ids: DataFrame) -> Callable[[Column], Column]:
+    """A test of a long column: true for all values of the one column of the table ``ids``, and for few others (one in 400 beside ``SIEVED`` ids).
+
+    It spares a join by which whole texts would be shuffled, and goes before an exact
+    one of the rows that it lets through. With more than ``SIEVED`` ids it lets all through.
+    """
+    if ids.count() > SIEVED:
+        return lambda value: F.lit(True)
+    known = np.unique(ids.select(F.hash(ids.columns[0])).toArrow().column(0).to_numpy())
+    sent = ids.sparkSession.sparkContext.broadcast(known)
+
+    @F.arrow_udf("boolean")
+    def may(hashes: pa.Array) -> pa.Array:
+        known, x = sent.value, hashes.to_numpy(zero_copy_only=False)
+        if not len(known):
+            return pa.array(np.zeros(len(x), bool))
+        return pa.array(known[np.minimum(np.searchsorted(known, x), len(known) - 1)] == x)
+
+    return lambda value: may(F.hash(value))
+
+
 def map_rows(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], pa.RecordBatch]], schema: str) -> DataFrame:
     """``make()`` runs once a task and returns the function of its batches."""
 

@@ -30,11 +30,12 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import alone, removed, scratch, sliced, written
+from .common import alone, removed, scratch, sieve, sliced, written
 from .shingles import mixed, overlap, shingle_hashes, word_hashes
 
 THRESHOLD = 0.8
@@ -44,6 +45,7 @@ HELD = 8_000_000  # characters of texts whose shingles a verifying task keeps; t
 ORDERS = 4  # orders in which buckets choose their leaders
 HUBS = 8  # hubs a bucket names
 PARITY_WORDS = 16  # 64-bit words of parity bits
+LINKS = 500_000  # links whose components one task finds; more take rounds over all tasks
 HOT_KEYS, FEW_ROWS = 1000, 256  # a key is hot with over a 1000th of the rows, and with over 256
 _K, _T = np.uint64(0xD1B54A32D192ED03), np.uint64(0x8CB92BA72F3D8DD7)
 
@@ -204,7 +206,7 @@ def _verified(pairs: DataFrame, docs: DataFrame, threshold: float, path: str) ->
     ids = written(pairs.select(F.col("doc_a").alias("doc_id")).union(pairs.select("doc_b")).distinct(), f"{path}-ids")
     crowd = pairs.groupBy("doc_b").agg(F.count("*").alias("n")).filter(F.col("n") > limit)
     crowd = F.broadcast(written(crowd.select("doc_b", F.ceil(F.col("n") / limit).cast("int").alias("copies")), f"{path}-crowd"))
-    texts = written(docs.join(ids, "doc_id", "left_semi"), f"{path}-texts")
+    texts = written(docs.filter(sieve(ids)(F.col("doc_id"))), f"{path}-texts")  # the joins below drop the few others
     left = pairs.join(crowd, "doc_b", "left").withColumn("copy", F.pmod(F.xxhash64("a"), F.coalesce("copies", F.lit(1)).cast("long")).cast("int")).drop("copies")
     right = texts.select(F.col("doc_id").alias("doc_b"), F.col("text").alias("text_b")).join(crowd, "doc_b", "left")
     right = right.select("doc_b", "text_b", F.explode(F.sequence(F.lit(0), F.coalesce("copies", F.lit(1)) - 1)).alias("copy"))
@@ -215,7 +217,7 @@ def _verified(pairs: DataFrame, docs: DataFrame, threshold: float, path: str) ->
     return links
 
 
-def _can(a: str, b: str, threshold: float) -> Column:
+def _can(a: str | Column, b: str | Column, threshold: float) -> Column:
     """Whether multisets of so many shingles can reach the threshold: their similarity is at most the ratio of the sizes."""
     return F.least(a, b) >= F.greatest(a, b) * F.lit(threshold - 1e-9)
 
@@ -229,11 +231,14 @@ def _bits_can(threshold: float) -> Column:
 def components(edges: DataFrame, base: str) -> DataFrame:
     """(node, root): the least node of every connected component, for the nodes of ``edges`` (a, b).
 
-    Alternating stars: every node's larger neighbours, then every node's smaller
-    ones, are tied to the least node around it, until nothing moves. Each round is a written table.
+    Up to ``LINKS`` edges are one task's. More take alternating stars: every node's
+    larger neighbours, then every node's smaller ones, are tied to the least node
+    around it, until nothing moves. Each round is a written table.
     """
     spark, step, before = edges.sparkSession, 0, None
     now = written(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).filter("u <> v").distinct(), f"{base}-0")
+    if now.count() <= LINKS:
+        return written(now.coalesce(1).mapInArrow(_least, "node binary, root binary"), f"{base}-1")
     while True:
         # a node with several ties, or between others, still moves
         sides = now.select(F.col("u").alias("x"), F.lit(1).alias("up"), F.lit(0).alias("down")).union(now.select("v", F.lit(0), F.lit(1)))
@@ -253,6 +258,23 @@ def components(edges: DataFrame, base: str) -> DataFrame:
         before, now = f"{base}-{step - 1}", written(small, f"{base}-{step}")
 
 
+def _least(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """As ``components``, of all edges (u, v) at once: the larger of two roots is hung below the smaller until every edge has one root."""
+    edges = pa.Table.from_batches(batches, pa.schema([("u", pa.binary()), ("v", pa.binary())])).combine_chunks()
+    nodes = pc.unique(pa.chunked_array([*edges["u"].chunks, *edges["v"].chunks], pa.binary()))
+    nodes = nodes.take(pc.sort_indices(nodes))
+    u, v = (pc.index_in(edges[c], value_set=nodes).to_numpy() for c in ("u", "v"))
+    root = np.arange(len(nodes))
+    while len(u):
+        x, y = root[u], root[v]
+        np.minimum.at(root, np.maximum(x, y), np.minimum(x, y))
+        while (root[root] != root).any():
+            root = root[root]
+        apart = root[u] != root[v]
+        u, v = u[apart], v[apart]
+    yield pa.RecordBatch.from_arrays([nodes, nodes.take(pa.array(root))], names=["node", "root"])
+
+
 def _rooted(df: DataFrame, roots: DataFrame, node: str, root: str) -> DataFrame:
     """``df`` with the root of its node, which is the node itself where no link is known."""
     known = roots.select(F.col("node").alias(node), F.col("root").alias(root))
@@ -283,6 +305,13 @@ def _torn(members: DataFrame, roots: DataFrame, rows: int, path: str) -> DataFra
     return written(_joined(placed, main, ["band", "key"], rows), path)
 
 
+def _faced(members: DataFrame, threshold: float) -> DataFrame:
+    """Pairs (a, b, doc_a, doc_b) of ``members`` and those of their buckets' ``hubs`` that may link them to another component; only these become rows."""
+    other = F.filter("hubs", lambda h: (h["hub_root"] != F.col("root")) & _can(F.col("size"), h["hub_size"], threshold))
+    pairs = members.select("node", "doc", other.alias("hubs")).filter(F.size("hubs") > 0).select("node", "doc", F.explode("hubs").alias("h"))
+    return pairs.select(F.col("node").alias("a"), F.col("h.hub").alias("b"), F.col("doc").alias("doc_a"), F.col("h.hub_doc").alias("doc_b"))
+
+
 def _classed(docs: DataFrame, threshold: float, base: str) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Tables: sketches of ``docs``, nodes with ``n`` (their rows), and the roots of linked nodes."""
     known = written(sketches(docs), f"{base}/sketches")
@@ -305,8 +334,7 @@ def _classed(docs: DataFrame, threshold: float, base: str) -> tuple[DataFrame, D
     hubs = torn.groupBy("band", "key", F.pmod(F.xxhash64("node"), F.lit(HUBS)).alias("slice")).agg(hub.alias("h"), F.count("*").alias("n"))
     # one row per bucket with all its hubs, so that a member meets them by one row
     hubs = hubs.groupBy("band", "key").agg(F.collect_list(F.struct("h.hub", "h.hub_root", "h.hub_size", "h.hub_doc")).alias("hubs"), F.sum("n").alias("n"))
-    faced = _joined(torn.select("band", "key", "node", "doc", "size", "root"), hubs, ["band", "key"], rows).select("node", "doc", "size", "root", F.explode("hubs").alias("h")).select("node", "doc", "size", "root", "h.*")
-    faced = faced.filter(F.expr("root <> hub_root") & _can("size", "hub_size", threshold)).select(F.col("node").alias("a"), F.col("hub").alias("b"), F.col("doc").alias("doc_a"), F.col("hub_doc").alias("doc_b")).distinct()
+    faced = _faced(_joined(torn.select("band", "key", "node", "doc", "size", "root"), hubs, ["band", "key"], rows), threshold).distinct()
     seen = written(faced.join(tried, ["a", "b"], "left_anti"), f"{base}/met")
     roots = _grown(roots, _verified(seen, docs, threshold, f"{base}/links-hubs"), f"{base}/roots-hubs")
     # what is still apart: strays against the members of other components
@@ -366,16 +394,21 @@ def one_per_class(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     kept = placed.groupBy("root").agg(F.min(F.struct("doc_id", "digest")).alias("x")).select("x.doc_id", "x.digest").union(rows.filter("digest IS NULL"))
     kept = written(kept, f"{final}/kept")
     again = written(known.groupBy("doc_id").agg(F.count("*").alias("n")).filter("n > 1").select("doc_id"), f"{final}/again")
+    # ids that are dropped or repeated; the rows of all others stay where they are
+    odd = written(known.select("doc_id").join(kept.select("doc_id").distinct(), "doc_id", "left_anti").union(again).distinct(), f"{final}/odd")
     removed(spark, base)
-    found = docs.join(kept.select("doc_id").distinct(), docs["doc_id"].cast("long") == kept["doc_id"], "left_semi").select(*names)
-    single = found.join(again, found["doc_id"].cast("long") == again["doc_id"], "left_anti").select(*names)
+    may, some = sieve(odd)(F.col("doc_id").cast("long")), docs.filter("doc_id IS NOT NULL")
+    doubt = some.filter(may)
+    single = some.filter(~may).union(doubt.join(odd, doubt["doc_id"].cast("long") == odd["doc_id"], "left_anti").select(*names)).union(docs.filter("doc_id IS NULL").select(*names))
+    if again.isEmpty():
+        return single
     # rows of repeated ids: only those of the kept texts
     mine = {"_id": F.col("doc_id").cast("long"), "_text": F.col("text")}
-    several = found.join(again, found["doc_id"].cast("long") == again["doc_id"], "left_semi").select(*names)
+    several = doubt.join(again, doubt["doc_id"].cast("long") == again["doc_id"], "left_semi").select(*names)
     texts = several.select(*(x.alias(c) for c, x in mine.items())).distinct()
     right = _digested(texts).join(kept.select(F.col("doc_id").alias("_id"), F.col("digest").alias("_digest")), "_id").filter(F.expr("_found <=> _digest")).select("_id", "_text").distinct()
     several = several.dropDuplicates(["doc_id", "text"]).join(right, (F.col("doc_id").cast("long") == F.col("_id")) & F.col("text").eqNullSafe(F.col("_text")), "left_semi").select(*names)
-    return single.union(several).union(docs.filter("doc_id IS NULL").select(*names))
+    return single.union(several)
 
 
 def _digested(texts: DataFrame) -> DataFrame:
