@@ -61,7 +61,7 @@ def _byte_alphabet() -> dict[int, int]:
 class PieceEncoder:
     """``encode(text)`` gives the ids as little-endian bytes of ``dtype``."""
 
-    def __init__(self, path: str, dtype: str = "<u4"):
+    def __init__(self, path: str, dtype: str = "<u4", pieces: int = CACHE_PIECES):
         from tokenizers import Tokenizer
 
         self.tok = Tokenizer.from_file(path)
@@ -78,6 +78,7 @@ class PieceEncoder:
         self.bytes_to_chars = _byte_alphabet()
         self.id_bytes = [np.array(i, dtype=self.dtype).tobytes() for i in range(self.tok.get_vocab_size())]
         self.cache: dict[str, bytes] = {}
+        self.pieces = pieces
         self.space: dict[str, bytes] = {}
 
     def _library(self, text: str) -> bytes:
@@ -105,7 +106,7 @@ class PieceEncoder:
         else:
             out = head + self._letters(body, lead)
         if len(key) <= MAX_CACHED_CHARS:
-            if len(self.cache) >= CACHE_PIECES:
+            if len(self.cache) >= self.pieces:
                 self.cache.clear()
             self.cache[key] = out
         return out
@@ -163,12 +164,12 @@ class PieceEncoder:
                     yield self._blank(run[-1])
 
 
-_ENCODERS: dict[tuple[str, str], PieceEncoder] = {}
+_ENCODERS: dict[tuple[str, str, int], PieceEncoder] = {}
 keeps("tokens", _ENCODERS.clear)
 
 
-def encoder(path: str, dtype: str = "<u4") -> PieceEncoder:
+def encoder(path: str, dtype: str = "<u4", pieces: int = CACHE_PIECES) -> PieceEncoder:
     """One encoder per Python worker, kept until the worker goes on to another operator."""
-    if (path, dtype) not in _ENCODERS:
-        _ENCODERS[path, dtype] = PieceEncoder(path, dtype)
-    return _ENCODERS[path, dtype]
+    if (path, dtype, pieces) not in _ENCODERS:
+        _ENCODERS[path, dtype, pieces] = PieceEncoder(path, dtype, pieces)
+    return _ENCODERS[path, dtype, pieces]

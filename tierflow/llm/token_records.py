@@ -35,6 +35,7 @@ MASK_DELTA = 0xA282EAD8  # fixed value of the public record framing
 HEAD, FOOT = struct.Struct("<QI"), struct.Struct("<I")
 INDEX_SCHEMA = "doc_id long, shard int, record long, position long, size long, n_tokens long, shard_start long"
 SHARD_MB = 64  # text a shard is meant to hold
+PIECES = 1_300_000  # of a writing worker's cache, some 190 MB: the vocabulary of prose outgrows 600,000 within 10,000 documents
 
 
 def masked(data: bytes) -> int:
@@ -87,7 +88,7 @@ def write(docs: DataFrame, uri: str, tokenizer: str | None = None, shards: int |
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         alone("tokens")
-        enc, shard = encoder(path, dtype), partition_number()
+        enc, shard = encoder(path, dtype, PIECES), partition_number()
         batch = next(batches, None)
         if batch is None:
             return
