@@ -11,6 +11,7 @@ the capacity. No shuffle is needed: any task packs what it reads.
 
 from __future__ import annotations
 
+import bisect
 import heapq
 import zlib
 from collections.abc import Iterator
@@ -33,52 +34,61 @@ SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long,
 def difference(sizes: np.ndarray, k: int) -> np.ndarray:
     """Window number (0 to k-1) of every size by k-way largest differencing.
 
-    A partition holds its slot sums in ascending order, less their least. Ties
-    go to the partition that was made first, so the result is a function of the
-    sizes. Sizes are taken in bulk: the first k largest open the slots of the
-    first merges as the heap demands.
+    A partition holds the sums of its used slots in ascending order. Its
+    imbalance is the largest less the least, or the largest alone while a slot is
+    empty. Of equal imbalances the partition merged last goes first and single
+    sizes last, in their order, so the result is a function of the sizes. A
+    partition with an empty slot thus stays the largest while it takes sizes, and
+    takes in bulk those that no other partition precedes.
     """
     n = len(sizes)
     if k <= 1 or n == 0:
         return np.zeros(n, dtype=np.int64)
-    # a partition: the sums of its used slots (ascending, less their least if all k are used) and the slots' numbers;
-    # a slot that two slots make has a new number, their parent
-    parent = np.arange(2 * n + k * 8, dtype=np.int64)
-    heap = [(-size, i) for i, size in enumerate(sizes.tolist())]
-    heapq.heapify(heap)
-    parts = {i: (np.array([size], dtype=np.int64), np.array([i])) for i, size in enumerate(sizes.tolist())}
-    made, slot = n, n
-    while len(heap) > 1:
-        (_, a), (_, b) = heapq.heappop(heap), heapq.heappop(heap)
-        (big, big_slots), (small, small_slots) = parts.pop(a), parts.pop(b)
-        if len(big) < len(small):
-            big, big_slots, small, small_slots = small, small_slots, big, big_slots
-        both = max(0, len(big) + len(small) - k)
-        if both:  # no empty slots are left for these: the emptiest of one meet the emptiest of the other, in opposing order
-            if slot + both > len(parent):
-                parent = np.concatenate([parent, np.arange(len(parent), 2 * len(parent) + both)])
-            new = np.arange(slot, slot + both)
-            parent[big_slots[:both]] = new
-            parent[small_slots[:both][::-1]] = new
-            slot += both
-            sums = np.concatenate([big[:both] + small[:both][::-1], big[both:], small[both:]])
-            slots = np.concatenate([new, big_slots[both:], small_slots[both:]])
+    order = np.argsort(-sizes, kind="stable")
+    ranked = sizes[order].tolist()
+    falling = [-size for size in ranked]
+    slot_of, parent = list(range(n)), np.arange(n)  # a slot has the rank of the size that opened it; a slot that went onto another has it as parent
+    heap: list[tuple] = []  # merged partitions: imbalance and number, both negative, sums and slots
+    at = made = 0
+    while at < n or len(heap) > 1:
+        if heap and (at == n or -heap[0][0] >= ranked[at]):
+            sums, slots = heapq.heappop(heap)[2:]
         else:
-            sums, slots = np.concatenate([big, small]), np.concatenate([big_slots, small_slots])
-        order = np.argsort(sums, kind="stable")
-        sums, slots = sums[order], slots[order]
-        low = sums[0] if len(sums) == k else 0
-        parts[made] = (sums - low, slots)
-        heapq.heappush(heap, (-int(sums[-1] - low), made))
+            sums, slots = [ranked[at]], [at]
+            at += 1
+        if heap and (at == n or -heap[0][0] >= ranked[at]):
+            sums, slots = _merged((sums, slots), heapq.heappop(heap)[2:], k, parent)
+        elif at < n and len(sums) < k:
+            to = min(at + k - len(sums), bisect.bisect_left(falling, heap[0][0]) if heap else n)
+            sums, slots = ranked[at:to][::-1] + sums, [*range(to - 1, at - 1, -1), *slots]
+            at = to
+        elif at < n:
+            total, slot = sums.pop(0) + ranked[at], slots.pop(0)
+            slot_of[at] = slot
+            at += 1
+            i = bisect.bisect_left(sums, total)
+            sums.insert(i, total)
+            slots.insert(i, slot)
         made += 1
-    window = np.full(slot, -1, dtype=np.int64)
-    last = parts[heap[0][1]][1]
+        heapq.heappush(heap, ((sums[0] if len(sums) == k else 0) - sums[-1], -made, sums, slots))
+    while (parent[parent] != parent).any():
+        parent = parent[parent]
+    last = heap[0][3]
+    window = np.empty(n, dtype=np.int64)
     window[last] = np.arange(len(last))
-    up = parent[:slot]
-    while (window[:n] < 0).any():
-        todo = window < 0
-        window[todo] = window[up[todo]]
-    return window[:n]
+    out = np.empty(n, dtype=np.int64)
+    out[order] = window[parent[slot_of]]
+    return out
+
+
+def _merged(one: tuple[list, list], other: tuple[list, list], k: int, parent: np.ndarray) -> tuple[list, list]:
+    """Sums and slots of two partitions as one, the emptiest slots of one on the fullest of the other."""
+    (big, big_slots), (small, small_slots) = (one, other) if len(one[0]) >= len(other[0]) else (other, one)
+    both = max(0, len(big) + len(small) - k)  # for these no empty slots are left: the emptiest of one meet the emptiest of the other, in opposing order
+    parent[small_slots[:both]] = big_slots[:both][::-1]
+    sums = [a + b for a, b in zip(big[:both], small[:both][::-1])] + big[both:] + small[both:]
+    ranked = sorted(zip(sums, big_slots + small_slots[both:]))
+    return [a for a, _ in ranked], [slot for _, slot in ranked]
 
 
 def windows(sizes: np.ndarray, capacity: int = WINDOW) -> tuple[np.ndarray, int]:

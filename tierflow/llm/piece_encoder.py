@@ -12,18 +12,20 @@ from __future__ import annotations
 
 import json
 import re
+from operator import attrgetter
 
 import numpy as np
 
 from .common import keeps
 
-CACHE_PIECES = 600_000  # cleared when full: bounds a worker's memory, not the result
+CACHE_PIECES = 600_000  # when so many are kept, those not met of late go: bounds a worker's memory, not the result
 MAX_CACHED_CHARS = 48
 
 _UNUSUAL = ("  ", "\n\n", " \n", "\n ", *"\t\r\x0b\x0c\x1c\x1d\x1e\x1f\x85\xa0\u1680\u2028\u2029\u202f\u205f\u3000", *map(chr, range(0x2000, 0x200B)))
 _CONTROL = re.compile(r"[\x1c-\x1f\x85]")
+_ID = attrgetter("id")
 _RUNS = re.compile(r"\S+|\s+")
-_LATIN = re.compile(r"[A-Za-zÀ-ÖØ-öø-įı-ɏ]+([.,;:!?]?)\Z")
+_LATIN = re.compile(r"([A-Za-zÀ-ÖØ-öø-įı-ɏ]+)([!-/:-@\[-`{-~]*)\Z")  # letters, and ASCII marks that are one pre-token
 
 
 def public_path(name: str) -> str:
@@ -78,6 +80,7 @@ class PieceEncoder:
         self.bytes_to_chars = _byte_alphabet()
         self.id_bytes = [np.array(i, dtype=self.dtype).tobytes() for i in range(self.tok.get_vocab_size())]
         self.cache: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}  # a piece goes back into the cache when it is met; the rest is dropped
         self.pieces = pieces
         self.space: dict[str, bytes] = {}
 
@@ -91,7 +94,23 @@ class PieceEncoder:
         if not word.isascii():
             word = word.encode().decode("latin-1").translate(self.bytes_to_chars)
         table = self.id_bytes
-        return b"".join([table[t.id] for t in self.model.tokenize("\u0120" + word if lead else word)])
+        return b"".join([table[i] for i in map(_ID, self.model.tokenize("\u0120" + word if lead else word))])
+
+    def _known(self, key: str) -> bytes | None:
+        got = self.cache.get(key)
+        if got is None:
+            got = self.older.pop(key, None)
+            if got is not None:
+                self._keep(key, got)
+        return got
+
+    def _keep(self, key: str, ids: bytes) -> None:
+        if len(key) > MAX_CACHED_CHARS:
+            return
+        n = len(self.cache)
+        if n + len(self.older) >= self.pieces or (n >= self.pieces // 2 and not self.older):
+            self.older, self.cache = self.cache if n < self.pieces else {}, {}
+        self.cache[key] = ids
 
     def _piece(self, key: str) -> bytes:
         """Ids of a piece. Byte shape: a key starting with a newline has no space before it."""
@@ -100,15 +119,17 @@ class PieceEncoder:
         m = _LATIN.match(body)
         if not m:
             out = head + self._library(lead + body)
-        elif m.end(1) > m.start(1) and len(body) > 1:
-            stem = self.cache.get(key[:-1])
-            out = (head + self._letters(body[:-1], lead) if stem is None else stem) + self._blank(body[-1])
-        else:
+        elif not m[2]:
             out = head + self._letters(body, lead)
-        if len(key) <= MAX_CACHED_CHARS:
-            if len(self.cache) >= self.pieces:
-                self.cache.clear()
-            self.cache[key] = out
+        else:
+            word = key[: -len(m[2])]
+            stem = self._known(word)
+            if stem is None:  # a new word is kept bare, for other marks after it
+                stem = head + self._letters(m[1], lead)
+                self._keep(word, stem)
+                return stem + self._blank(m[2])
+            out = stem + self._blank(m[2])
+        self._keep(key, out)
         return out
 
     def _blank(self, run: str) -> bytes:
@@ -122,10 +143,10 @@ class PieceEncoder:
     def _join(self, keys: list[str]) -> list[bytes]:
         got = list(map(self.cache.get, keys))
         if None in got:
-            get = self.cache.get
             for i, g in enumerate(got):
                 if g is None:
-                    got[i] = get(keys[i]) or self._piece(keys[i])
+                    g = self._known(keys[i])
+                    got[i] = self._piece(keys[i]) if g is None else g
         return got
 
     def encode(self, text: str | None) -> bytes:
