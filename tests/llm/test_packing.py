@@ -6,6 +6,7 @@ import numpy as np
 import pytest
 from tokenizers import Tokenizer
 
+from tierflow.llm import packing, queries, token_records
 from tierflow.llm.packing import difference, windows
 from tierflow.llm.piece_encoder import PieceEncoder, public_path
 
@@ -66,3 +67,9 @@ def test_words_met_again_stay_while_rare_ones_go(name, monkeypatch):
         mine.encode(f"start the rare{chr(97 + i % 26)}{chr(97 + i // 26 % 26)}{chr(97 + i // 676)} end")
         assert len(mine.cache) + len(mine.older) <= 100
     assert made.count("the") == made.count("end") == 1 and len(made) == 2003
+
+
+def test_the_query_keeps_as_many_words_as_a_writer(monkeypatch):
+    monkeypatch.setattr(queries, "table", lambda spark, d, name: name)
+    monkeypatch.setattr(packing, "pack", lambda docs, **given: (docs, given))
+    assert queries.op3_packing(None, "") == ("documents", {"pieces": token_records.PIECES})

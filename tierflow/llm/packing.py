@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from .common import alone, partition_number
-from .piece_encoder import encoder, public_path
+from .piece_encoder import CACHE_PIECES, encoder, public_path
 
 WINDOW = 2048
 PIECE = 512  # longest piece of a document's rest
@@ -121,19 +121,20 @@ def cut(n: int, window: int = WINDOW, piece: int = PIECE) -> list[tuple[int, int
     return out
 
 
-def pack(docs: DataFrame, tokenizer: str | None = None, window: int = WINDOW, piece: int = PIECE, pool_tokens: int = POOL_TOKENS) -> DataFrame:
+def pack(docs: DataFrame, tokenizer: str | None = None, window: int = WINDOW, piece: int = PIECE, pool_tokens: int = POOL_TOKENS, pieces: int = CACHE_PIECES) -> DataFrame:
     """One row per piece of every document of ``docs`` (doc_id, text; other columns are ignored).
 
     Null and empty texts are the end id alone; a null doc_id stays null. Repeated
     rows are packed each. An empty table gives no rows. A task keeps at most
-    ``pool_tokens`` of cut pieces before it packs them.
+    ``pool_tokens`` of cut pieces before it packs them, and its worker the ids of
+    at most ``pieces`` words.
     """
     path = tokenizer or public_path("byte_bpe_50k.json")
     end = np.array([END_ID], dtype="<u4").tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         alone("tokens")
-        enc, base, done = encoder(path), partition_number() << 40, 0
+        enc, base, done = encoder(path, pieces=pieces), partition_number() << 40, 0
         held: list[tuple] = []
         weight = 0
 
